@@ -223,7 +223,7 @@ def pca_explained(spark, sf):
 # -- streams ----------------------------------------------------------------------------------------------------------
 _BY = {"v": F.round(F.col("value")), "d": F.dayofmonth("ts").cast("double")}
 _MOMENTS = "count(*) AS n, sum(v) AS s_v, sum(d) AS s_d, sum(v * v) AS g_v_v, sum(v * d) AS g_v_d, sum(d * d) AS g_d_d"
-_EV = "(SELECT *, round(value) AS v, CAST(day(ts) AS DOUBLE) AS d, CAST(epoch(ts) AS BIGINT) AS e FROM events)"
+_EV = "(SELECT *, round(value) AS v, CAST(day(ts) AS DOUBLE) AS d, CAST(floor(epoch(ts)) AS BIGINT) AS e FROM events)"
 
 
 def _events(spark, sf):
@@ -240,7 +240,7 @@ def stream_sliding(spark, sf):
     return stream.run_once(stream.windowed_gram(_events(spark, sf), F.window("ts", "1 day", "12 hours"), _BY, "1 hour"))
 
 
-@query("WITH e AS (SELECT user_id, ts, value, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) >= INTERVAL 6 HOUR AS cut FROM events), s AS (SELECT *, sum(CASE WHEN cut THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e) SELECT user_id, CAST(epoch(min(ts)) AS BIGINT) AS w_start, count(*) AS n, sum(round(value)) AS total FROM s GROUP BY user_id, k")
+@query("WITH e AS (SELECT user_id, ts, value, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) >= INTERVAL 6 HOUR AS cut FROM events), s AS (SELECT *, sum(CASE WHEN cut THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e) SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS w_start, count(*) AS n, sum(round(value)) AS total FROM s GROUP BY user_id, k")
 def stream_session(spark, sf):
     ev = _events(spark, sf).withWatermark("ts", "1 hour")
     return stream.run_once(ev.groupBy(F.session_window("ts", "6 hours").alias("w"), "user_id").agg(F.count("*").alias("n"), F.sum(F.round("value")).alias("total")).select("user_id", F.unix_seconds("w.start").alias("w_start"), "n", "total"))
