@@ -69,3 +69,27 @@ class UnitCache:
 
     def whole(self, text: str):
         return self.value(self.tokenizer.encode(text, add_special_tokens=False))
+
+
+_KEPT: dict = {}
+
+
+def kept(path: str, make):
+    """The tokenizer of `path` and `make(tokenizer)`, kept in this worker process for the tasks that follow."""
+    key = (path, make.__qualname__)
+    if key not in _KEPT:
+        tokenizer = load(path)
+        _KEPT[key] = (tokenizer, make(tokenizer))
+    return _KEPT[key]
+
+
+def id_width(tokenizer) -> int:
+    return 2 if tokenizer.get_vocab_size() <= 1 << 16 else 4
+
+
+def id_bytes(tokenizer) -> UnitCache:
+    """Units to the little-endian bytes of their ids."""
+    import numpy as np
+
+    kind = f"<u{id_width(tokenizer)}"
+    return UnitCache(tokenizer, lambda e: np.asarray(e.ids, kind).tobytes())

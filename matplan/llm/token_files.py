@@ -181,9 +181,8 @@ def write_token_files(docs: DataFrame, tokenizer: str, out: str, id_col: str = "
     rows = rows.withColumn("tie", F.xxhash64("text")).repartitionByRange(n, F.col("doc_id").asc_nulls_first(), "tie").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "tie").drop("tie")
 
     def write(batches):
-        tok = pretok.load(tokenizer)
-        width = 2 if tok.get_vocab_size() <= 1 << 16 and end_id < 1 << 16 else 4
-        cache = pretok.UnitCache(tok, lambda e: np.asarray(e.ids, f"<u{width}").tobytes())
+        tok, cache = pretok.kept(tokenizer, pretok.id_bytes)
+        width = pretok.id_width(tok)
         end, part, seq, held = end_id.to_bytes(width, "little"), TaskContext.get().partitionId(), 0, None
         rows = []
 
