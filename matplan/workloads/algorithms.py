@@ -221,7 +221,10 @@ def pca_explained(spark, sf):
 
 
 # -- streams ----------------------------------------------------------------------------------------------------------
-_BY = {"v": F.round(F.col("value")), "d": F.dayofmonth("ts").cast("double")}
+def _by():
+    return {"v": F.round(F.col("value")), "d": F.dayofmonth("ts").cast("double")}
+
+
 _MOMENTS = "count(*) AS n, sum(v) AS s_v, sum(d) AS s_d, sum(v * v) AS g_v_v, sum(v * d) AS g_v_d, sum(d * d) AS g_d_d"
 _EV = "(SELECT *, round(value) AS v, CAST(day(ts) AS DOUBLE) AS d, CAST(floor(epoch(ts)) AS BIGINT) AS e FROM events)"
 
@@ -232,12 +235,12 @@ def _events(spark, sf):
 
 @query(f"SELECT e // 86400 * 86400 AS w_start, {_MOMENTS} FROM {_EV} GROUP BY 1")
 def stream_tumbling_gram(spark, sf):
-    return stream.run_once(stream.windowed_gram(_events(spark, sf), F.window("ts", "1 day"), _BY, "1 hour"))
+    return stream.run_once(stream.windowed_gram(_events(spark, sf), F.window("ts", "1 day"), _by(), "1 hour"))
 
 
 @query(f"SELECT e // 43200 * 43200 - o AS w_start, {_MOMENTS} FROM {_EV}, (VALUES (0), (43200)) t(o) GROUP BY 1")
 def stream_sliding(spark, sf):
-    return stream.run_once(stream.windowed_gram(_events(spark, sf), F.window("ts", "1 day", "12 hours"), _BY, "1 hour"))
+    return stream.run_once(stream.windowed_gram(_events(spark, sf), F.window("ts", "1 day", "12 hours"), _by(), "1 hour"))
 
 
 @query("WITH e AS (SELECT user_id, ts, value, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) >= INTERVAL 6 HOUR AS cut FROM events), s AS (SELECT *, sum(CASE WHEN cut THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e) SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT) AS w_start, count(*) AS n, sum(round(value)) AS total FROM s GROUP BY user_id, k")
@@ -248,7 +251,7 @@ def stream_session(spark, sf):
 
 @query(f"SELECT CAST(i AS BIGINT) AS i, CAST(j AS INT) AS j, CASE WHEN i + j = 0 THEN g_v_v WHEN i + j = 1 THEN g_v_d ELSE g_d_d END AS v FROM (SELECT {_MOMENTS} FROM {_EV}), range(2) t(i), range(2) u(j)")
 def stream_incremental_gram(spark, sf):
-    return stream.IncrementalGram(spark, list(_BY.values())).run(_events(spark, sf))
+    return stream.IncrementalGram(spark, list(_by().values())).run(_events(spark, sf))
 
 
 @query("SELECT c_mktsegment, count(*) AS n, sum(round(value)) AS total FROM events JOIN customer ON user_id = c_custkey GROUP BY c_mktsegment")
