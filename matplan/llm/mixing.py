@@ -4,7 +4,8 @@ A source's target gives each of its documents the same expected number of copies
 fractions are rounded in duels: two documents' fractions become one that is 0 or 1 and one that holds the rest, with
 odds that keep every expectation. So the number of copies of a group is exact to one whatever the draws. Groups are
 (source, size class, salt), in order of size; each leaves at most one open document, and these duel on through a
-reduction tree: salts of a class, then classes of a source, then the last one is drawn.
+reduction tree: `fan` salts at a time up to the class, then classes of a source, then the last one is drawn. A class
+has as many salts as it takes for `fan` documents each, so no group grows with the data; the tree gets deeper instead.
 """
 
 from __future__ import annotations
@@ -16,7 +17,9 @@ from pyspark.sql import functions as F
 from .common import SPACES, broadcast_if_small, materialize, text_or_empty
 
 WEIGHTS, SHARE, CAP = (3.0, 1.0, 2.0), 1.5, 2.0
-SALTS, SEED = 16, 7
+FAN, SEED = 256, 7
+#: Sources up to which their targets and class counts (some 2 kB each) are broadcast.
+MAX_SOURCES = 20_000
 
 
 def word_count(text: str | Column) -> Column:
@@ -37,9 +40,7 @@ def targets(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float
     s = s.withColumns({"full": F.coalesce(F.sum("most").over(before), F.lit(0.0)), "full_w": F.coalesce(F.sum("w").over(before), F.lit(0.0)), "all_w": F.sum("w").over(all_), "total": F.sum("source_size").over(all_)})
     level = (share * F.col("total") - F.col("full")) / (F.col("all_w") - F.col("full_w"))
     s = s.withColumn("level", F.when(level <= F.col("most") / F.col("w"), level))
-    found = F.min(F.struct(F.col("most") / F.col("w"), "rank", "level")).over(all_)
     first = F.min(F.when(F.col("level").isNotNull(), F.struct((F.col("most") / F.col("w")).alias("r"), "rank", "level"))).over(all_)["level"]
-    del found
     return s.select("source", "rank", "source_size", F.least("most", F.coalesce(first * F.col("w"), F.col("most"))).alias("target"))
 
 
@@ -114,25 +115,43 @@ def _duel(rows: DataFrame, last: bool) -> DataFrame:
     return rows.mapInArrow(run, schema)
 
 
-def mix(docs: DataFrame, keep: dict[str, Column], source_col: str = "source", text_col: str = "text", id_col: str = "doc_id", weights=WEIGHTS, share=SHARE, cap=CAP, salts: int = SALTS, seed: int = SEED) -> DataFrame:
-    """The columns of `keep`, size, source_size, target, copies for every row. Draws hash (seed, id, size), so reruns
+def size_class(size: Column) -> Column:
+    return F.floor(4 * F.log2(size + 1)).cast("int")
+
+
+def mix(docs: DataFrame, keep: dict[str, Column], source_col: str = "source", text_col: str = "text", id_col: str = "doc_id", weights=WEIGHTS, share=SHARE, cap=CAP, fan: int = FAN, seed: int = SEED) -> DataFrame:
+    """The columns of `keep`, size, source_size, target, copies for every row. Draws hash (seed, id, text), so reruns
     agree; rows that are the same in id, source and text are interchangeable. Null text has size 0; a null source is a
     source of its own."""
     size = word_count(text_col)
-    goal = broadcast_if_small(materialize(targets(docs.select(F.col(source_col).alias("source"), size.alias("size")), weights, share, cap), "targets"), 100_000)
-    rows = docs.select(F.struct(*[c.alias(k) for k, c in keep.items()]).alias("keep"), F.col(source_col).alias("__source"), F.col(id_col).cast("string").alias("id"), size.alias("size"))
+    classes = docs.select(F.col(source_col).alias("source"), size.alias("size")).groupBy("source", size_class(F.col("size")).alias("klass"))
+    classes = materialize(classes.agg(F.sum("size").alias("size"), F.count("*").alias("n")), "size-classes")
+    goal = targets(classes.select("source", "size"), weights, share, cap)
+    counts = classes.groupBy(F.col("source").alias("__s")).agg(F.map_from_entries(F.collect_list(F.struct("klass", "n"))).alias("counts"))  # a source has some 100 classes
+    goal = goal.join(counts, F.col("source").eqNullSafe(F.col("__s"))).drop("__s")
+    goal = broadcast_if_small(materialize(goal, "targets"), MAX_SOURCES)
+
+    key = F.xxhash64(F.col(id_col).cast("string"), text_or_empty(text_col)).alias("k")
+    rows = docs.select(F.struct(*[c.alias(k) for k, c in keep.items()]).alias("keep"), F.col(source_col).alias("__source"), key, size.alias("size"))
     rows = rows.join(goal, F.col("__source").eqNullSafe(F.col("source"))).drop("__source", "source")
     rate = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
     draw = lambda *k: (F.xxhash64(F.lit(seed), *k).bitwiseAND(F.lit((1 << 52) - 1)) + 0.5) / float(1 << 52)
-    rows = rows.withColumns({"base": F.floor(rate + 1e-12).cast("int"), "klass": F.floor(4 * F.log2(F.col("size") + 1)).cast("int"), "u": draw("id", "size"), "salt": F.pmod(F.xxhash64(F.lit(seed + 1), "id"), F.lit(salts)).cast("int")})
+    rows = rows.withColumns({"base": F.floor(rate + 1e-12).cast("int"), "klass": size_class(F.col("size")), "u": draw("k")})
+    salts = F.ceil(F.element_at("counts", F.col("klass")) / fan)
+    rows = rows.withColumn("salt", F.pmod(F.xxhash64(F.lit(seed + 1), "k"), salts)).drop("counts")
     p = F.greatest(rate - F.col("base"), F.lit(0.0))
     rows = rows.withColumn("p", F.when(p > 1e-9, p).otherwise(F.lit(0.0)))
     rows = rows.withColumn("copies", F.when(F.col("p") == 0, F.col("base")).cast("int"))
     done, level = None, rows
-    for stage, key in enumerate((["rank", "klass", "salt"], ["rank", "klass"], ["rank"])):
+    keys, left = [["rank", "klass", "salt"]], -(-(classes.agg(F.max("n")).first()[0] or 0) // fan)
+    while left > 1:
+        keys, left = [*keys, keys[0]], -(-left // fan)
+    for stage, by in enumerate([*keys, ["rank"]]):
         closed, open_ = level.where("copies IS NOT NULL"), level.where("copies IS NULL")
-        open_ = open_.withColumn("g", F.xxhash64(*key)).withColumn("u", draw("id", "size", F.lit(stage)))
-        duel = _duel(open_.repartition("g").sortWithinPartitions("g", "klass", "size", "u", "id"), stage == 2).drop("g")
+        if 0 < stage < len(keys):
+            open_ = open_.withColumn("salt", F.floor(F.col("salt") / fan))
+        open_ = open_.withColumn("g", F.xxhash64(*by)).withColumn("u", draw("k", F.lit(stage)))
+        duel = _duel(open_.repartition("g").sortWithinPartitions("g", "klass", "size", "u", "k"), stage == len(keys)).drop("g")
         level = materialize(duel, f"duel-{stage}")
         done = closed if done is None else done.unionByName(closed)
     return done.unionByName(level).select("keep.*", "size", "source_size", "target", "copies")

@@ -163,6 +163,11 @@ def test_mixing(docs, rows, none):
         assert abs(taken[s] - target[s]) <= max(len(words(t)) for _, t, x in rows if x == s)
     again = mixing.mix(docs.repartition(5), {"doc_id": F.col("doc_id"), "source": F.col("source")}).collect()
     assert Counter(map(tuple, got)) == Counter(map(tuple, again))
+    deep = mixing.mix(docs, {"doc_id": F.col("doc_id"), "source": F.col("source")}, fan=2).collect()  # a tree of many levels
+    assert len(deep) == len(rows)
+    for s in order:
+        most = max(len(words(t)) for _, t, x in rows if x == s)
+        assert abs(sum(r.copies * r["size"] for r in deep if r.source == s) - target[s]) <= most
     mixed = mixing.mixed_documents(docs)
     assert mixed.columns == docs.columns and mixed.count() == sum(r.copies for r in got)
     assert mixing.mix(none, {"doc_id": F.col("doc_id")}).count() == 0
