@@ -1,4 +1,5 @@
-"""Headline timings: one JSON line. BENCH_SF_DIR, BENCH_CPUS and BENCH_REPEATS set the input, the cores and the repeats.
+"""Headline timings: one JSON line. BENCH_SF_DIR, BENCH_CPUS and BENCH_REPEATS set the input, the cores and the repeats;
+BENCH_SWEEP adds the sweep over columns.
 
 Every figure is the median over repeats, after one warm-up, of the action of one pipeline."""
 
@@ -32,6 +33,19 @@ def ladder(spark, sizes, repeats: int) -> dict[str, float]:
     return {f"gram_rows_{m}": round(median_runtime(lambda m=m: (lambda x: (x.T @ x).collect())(generated(spark, m)), repeats), 3) for m in sizes}
 
 
+def column_sweep(spark, rows: int, widths, repeats: int) -> dict[str, float]:
+    """Seconds of each self-cross strategy by number of columns: which one wins where."""
+    from matplan.matrix import Plan
+    from matplan.workloads.matrices import generated
+
+    took = {}
+    for n in widths:
+        for how in (["codegen"] if n <= 20 else []) + ["symmetric", "striped", "block_gram"]:
+            plan = Plan(self_cross=how, stripes=4 if how == "striped" else None)
+            took[f"{how}_{n}"] = round(median_runtime(lambda n=n, plan=plan: (lambda x: (x.T @ x).cells(plan).write.format("noop").mode("overwrite").save())(generated(spark, rows, n)), repeats), 3)
+    return took
+
+
 def main() -> None:
     sf, cpus, repeats = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8"), int(os.environ.get("BENCH_REPEATS", "3"))
     os.environ.setdefault("OMP_NUM_THREADS", "1")
@@ -48,6 +62,8 @@ def main() -> None:
     took |= ladder(spark, (100_000, 1_000_000, 10_000_000), 1)
     out = {"metric": "total_seconds", "value": round(sum(took[n] for n in names), 3), "unit": "sec", "queries": took, "sf": os.path.basename(sf.rstrip("/")).removeprefix("sf"), "cpus": int(cpus)}
     out["ratios"] = {"general_over_self_cross": round(took["w02_gram_general"] / took["w01_gram_optimized"], 2), "repartition_over_colocated": round(took["w04_xty_repartition"] / took["w03_xty_colocated"], 2), "cached_over_two_pipelines": round(took["w05_ridge_cached"] / took["ridge_two_pipelines"], 2), "one_pass_over_two_pipelines": round(took["ridge_one_pass"] / took["ridge_two_pipelines"], 2)}
+    if os.environ.get("BENCH_SWEEP"):
+        out["sweep"] = column_sweep(spark, 50_000, (4, 20, 64, 256), 1)
     print(json.dumps(out))
 
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 import tempfile
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -96,16 +97,21 @@ def read_coordinate(spark: SparkSession, path: str) -> DataFrame:
 
 
 def rekey(df: DataFrame) -> DataFrame:
-    """Dense ordinals in the frame's partition order, from per-partition counts: no task sees all rows."""
+    """Dense ordinals in the frame's partition order, from per-partition counts: no task sees all rows. The tagged rows are
+    written first, so a lost executor can't number them differently."""
+    spark = df.sparkSession
     tagged = df.withColumns({"__p": F.spark_partition_id(), "__m": F.monotonically_increasing_id()})
-    kept = tagged.persist()
+    path = f"{checkpoint_dir(spark)}/rekey-{uuid.uuid4().hex[:12]}"
+    tagged.write.parquet(path)
+    kept = spark.read.schema(tagged.schema).parquet(path)
     counts = sorted((r["__p"], r["count"]) for r in kept.groupBy("__p").count().collect())  # a row per partition
-    before, total = {}, 0
+    shifts, total = [], 0
     for p, c in counts:
-        before[p], total = total, total + c
-    shift = F.create_map(*[F.lit(x) for kv in before.items() for x in kv]) if before else F.lit(None)
-    ordinal = F.col("__m").bitwiseAND(F.lit((1 << 33) - 1)) + (F.element_at(shift, F.col("__p")) if before else F.lit(0))
-    return kept.withColumn("ordinal", ordinal.cast("long")).drop("__p", "__m")
+        shifts.append((p, total))
+        total += c
+    side = F.broadcast(spark.createDataFrame(shifts, "__p int, __shift long"))
+    ordinal = F.col("__m").bitwiseAND(F.lit((1 << 33) - 1)) + F.col("__shift")
+    return kept.join(side, "__p").withColumn("ordinal", ordinal.cast("long")).select(*df.columns, "ordinal")
 
 
 def save_model(path: str, **arrays: np.ndarray) -> None:

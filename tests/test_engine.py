@@ -12,9 +12,10 @@ from matplan.local import CsrMatrix, DiagonalMatrix, IdentityMatrix, RowListMatr
 from matplan.matrix import Matrix, Plan, evaluate_together, local_backend
 from matplan.operators import products as ops
 from matplan.plans import nodes as n
+from matplan.plans.measures import plan_measures
 from matplan.plans.physical import Conf, choose_self_cross, fits_local_gram, same_layout, stripes_for
 from matplan.plans.rewrite import RULES, order_chain, rewrite, stages
-from matplan.sources import io
+from matplan.sources import generate, io
 from matplan.workloads import fixtures as fx
 
 RNG = np.random.default_rng(0)
@@ -95,6 +96,27 @@ def test_plans_scan_once_and_do_not_shuffle(spark, small):
     assert "ReadSchema: struct<l_quantity:double>" in one
 
 
+def test_plan_measures(spark, small):
+    x, y = split(fx.wide20(spark, small))
+    fused = plan_measures(x.append_cols(y).frame(keyed=False))
+    assert (fused["scans"], fused["exchanges"], fused["broadcasts"], fused["python"]) == (1, 0, 0, 0)
+    orders, left = (spark.read.parquet(f"{small}/orders.parquet").select("o_orderkey", c) for c in ("o_custkey", "o_totalprice"))
+    apart = plan_measures(orders.repartition("o_orderkey").join(left.repartition("o_orderkey").hint("merge"), "o_orderkey"))
+    assert (apart["scans"], apart["exchanges"], apart["broadcasts"]) == (2, 2, 0)
+    ran = orders.groupBy("o_custkey").count()
+    ran.collect()
+    assert (plan_measures(ran)["scans"], plan_measures(ran)["exchanges"]) == (1, 1)
+
+
+def test_random_matrices(spark):
+    g, u = generate.gaussian(spark, 4000, 3), generate.uniform(spark, 4000, 2, low=-1.0)
+    a, b = g.collect(), u.collect()
+    assert np.abs(a.mean(axis=0)).max() < 0.1 and np.abs(np.cov(a.T) - np.eye(3)).max() < 0.1
+    assert b.min() > -1 and b.max() < 1 and np.abs(b.mean(axis=0)).max() < 0.1
+    again = Matrix.from_df(g.frame().repartition(3), "key", ops.names(3)).collect()
+    assert np.array_equal(a, again) and not np.array_equal(a, generate.gaussian(spark, 4000, 3, seed=8).collect())
+
+
 def test_physical_choice():
     assert fits_local_gram(20, 8, 1 << 20) and not fits_local_gram(5000, 8, 1 << 28)
     assert choose_self_cross(5, Conf())[0] == "codegen" and choose_self_cross(20, Conf())[0] == "block_gram" and choose_self_cross(20, Conf(), True)[0] == "row_outer"
@@ -224,5 +246,6 @@ def test_sources_and_sinks(spark, m, a, tmp_path):
         assert np.array_equal(io.read_matrix(spark, f"{tmp_path}/{fmt}", "key", ops.names(5), fmt, schema).collect(), a)
     got = io.rekey(spark.range(100).repartition(7)).collect()
     assert sorted(r.ordinal for r in got) == list(range(100))
+    assert io.rekey(spark.range(0)).collect() == []
     io.save_model(f"{tmp_path}/model.json", beta=a[0])
     assert np.array_equal(io.load_model(f"{tmp_path}/model.json")["beta"], a[0])
