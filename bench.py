@@ -40,7 +40,7 @@ def column_sweep(spark, rows: int, widths, repeats: int) -> dict[str, float]:
 
     took = {}
     for n in widths:
-        for how in (["codegen"] if n <= 20 else []) + ["symmetric", "striped", "block_gram"]:
+        for how in (["codegen"] if n <= 20 else []) + (["symmetric"] if n <= 64 else []) + ["striped", "block_gram"]:  # cells per row: n * n / 2
             plan = Plan(self_cross=how, stripes=4 if how == "striped" else None)
             took[f"{how}_{n}"] = round(median_runtime(lambda n=n, plan=plan: (lambda x: (x.T @ x).cells(plan).write.format("noop").mode("overwrite").save())(generated(spark, rows, n)), repeats), 3)
     return took
