@@ -64,3 +64,16 @@ def drop_texts(docs: DataFrame, bad: DataFrame, text: str = "text", max_rows: in
     name = "__text_key"
     bad = broadcast_if_small(bad.select(F.col("text_key").alias(name)).distinct(), max_rows)
     return docs.withColumn(name, text_key(text)).join(bad, name, "left_anti").select(docs.columns)
+
+
+def keep_least(rows: DataFrame, roots: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """The one row of each component with the least (id, nulls last; text hash; __row).
+
+    `rows` is a written table with __row (a number of its own per row) and __node; `roots` (node, root) names the component
+    of the nodes that have links. No decision rests on the id alone, so repeated and null ids need no row identity."""
+    order = F.struct(F.col(id_col).isNull().alias("nameless"), F.col(id_col).alias("id"), F.xxhash64(text_or_empty(text_col)).alias("text"), "__row")
+    least = rows.groupBy(F.col("__node").alias("node")).agg(F.min(order).alias("o"))
+    kept = least.join(roots, "node", "left").groupBy(F.coalesce("root", "node")).agg(F.min("o").alias("o"))
+    kept = materialize(kept.select(F.col("o.__row").alias("__row")), "kept-rows")
+    gone = materialize(rows.select("__row").join(kept, "__row", "left_anti"), "gone-rows")
+    return rows.join(broadcast_if_small(gone, 500_000), "__row", "left_anti")
