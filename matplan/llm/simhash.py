@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, text_or_empty
+from .common import keep_least, materialize, text_or_empty
 
 RADIUS, SHINGLE, SEED = 3, 3, 42
 BLOCKS, FINE = 6, 12
@@ -190,22 +190,15 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return rows.join(of_fp, "fp").select("doc_id", "fp", "component_id")
 
 
-def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **opts) -> DataFrame:
-    """One document of each component: that with the least id. Rows that repeat it are dropped too; null ids, which
-    can't be told apart, stay only if their component has no other id."""
-    from pyspark.sql import Window
-
-    found = materialize(near_duplicates(docs, id_col, text_col, **opts), "near-duplicates")
-    gone = found.where(F.col("component_id") < F.col("doc_id")).select(F.col("doc_id").alias("__id")).distinct()
-    kept = docs.join(gone, docs[id_col] == gone["__id"], "left_anti")
-    nameless = found.where("doc_id IS NULL AND component_id IS NOT NULL").limit(1).count()
-    if nameless:
-        kept = kept.where(F.col(id_col).isNotNull())
-    repeated = found.groupBy("doc_id").count().where("count > 1").limit(1).count()
-    if repeated:
-        w = Window.partitionBy(id_col).orderBy(F.xxhash64(text_or_empty(text_col)))
-        kept = kept.withColumn("__n", F.row_number().over(w)).where((F.col("__n") == 1) | F.col(id_col).isNull()).drop("__n")
-    return kept.select(docs.columns)
+def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = RADIUS, shingle: int = SHINGLE) -> DataFrame:
+    """One row of each component: that with the least id (nulls last) and text hash. The decision rests on fingerprints,
+    so rows of a null or repeated id stay or go each by its own text."""
+    keep = {**{c: F.col(c) for c in docs.columns}, "__row": F.monotonically_increasing_id()}
+    names = {c: f"c{i}" for i, c in enumerate(keep)}  # `fingerprints` adds a column `fp`
+    rows = fingerprints(docs, {names[c]: e for c, e in keep.items()}, text_col, shingle)
+    rows = materialize(rows.select(*[F.col(n).alias(c) for c, n in names.items()], F.col("fp").alias("__node")), "fingerprinted")
+    roots = components(links(rows.select(F.col("__node").alias("fp")).distinct(), radius))
+    return keep_least(rows, roots, id_col, text_col).select(docs.columns)
 
 
 def report(found: DataFrame) -> DataFrame:

@@ -2,8 +2,10 @@
 
 import random
 
+import pytest
+
 import corpus_pipeline
-from matplan.llm import near_copies
+from matplan.llm import near_copies, simhash
 
 
 def grams(t):
@@ -50,8 +52,10 @@ def test_groups_in_parts(spark):
     assert len({r.root for r in near_copies.components(near_copies.links(table, hold=900)).collect()}) == 1
 
 
-def test_stage_ids(spark):
+@pytest.mark.parametrize("drop", [near_copies.drop_near_copies, simhash.drop_near_duplicates])
+def test_ids(spark, drop):
+    """Null ids and repeated ids stay or go by their texts."""
     text = lambda k: " ".join(f"{k}x{i}" for i in range(40))
     rows = [(1, text("a")), (2, text("a")), (None, text("a")), (None, text("b")), (None, text("b")), (None, text("c")), (7, text("d")), (7, text("e")), (7, text("e")), (9, ""), (None, None)]
-    got = corpus_pipeline.near_duplicates(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
+    got = drop(spark.createDataFrame(rows, "doc_id long, text string")).collect()
     assert sorted(map(repr, map(tuple, got))) == sorted(map(repr, [(1, text("a")), (None, text("b")), (None, text("c")), (7, text("d")), (7, text("e")), (9, "")]))
