@@ -10,11 +10,15 @@ from pyspark.sql import functions as F
 from ..sources.io import checkpoint_dir
 
 
-def read_stream(spark: SparkSession, path: str, ts: str = "ts", files_per_trigger: int = 1) -> DataFrame:
+def read_stream(spark: SparkSession, path: str, ts: str = "ts", files_per_trigger: int | None = 1) -> DataFrame:
     """Parquet files as a stream; the time column cast to the type that watermarks take. `path` is a file or
-    a folder; it is given as a pattern, since the stream source takes a plain path for a folder only."""
+    a folder; it is given as a pattern, since the stream source takes a plain path for a folder only. With no
+    `files_per_trigger`, all files make one batch: none of their rows is late, in whatever order files are listed."""
     schema = spark.read.parquet(path).schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(f"{path[:-1]}[{path[-1]}]").withColumn(ts, F.col(ts).cast("timestamp"))
+    reader = spark.readStream.schema(schema)
+    if files_per_trigger:
+        reader = reader.option("maxFilesPerTrigger", files_per_trigger)
+    return reader.parquet(f"{path[:-1]}[{path[-1]}]").withColumn(ts, F.col(ts).cast("timestamp"))
 
 
 def windowed_gram(events: DataFrame, time_window: Column, by: dict[str, Column], delay: str, ts: str = "ts") -> DataFrame:

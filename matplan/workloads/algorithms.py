@@ -230,7 +230,7 @@ _EV = "(SELECT *, round(value) AS v, CAST(day(ts) AS DOUBLE) AS d, CAST(floor(ep
 
 
 def _events(spark, sf):
-    return stream.read_stream(spark, f"{sf}/events.parquet")
+    return stream.read_stream(spark, f"{sf}/events.parquet", files_per_trigger=None)
 
 
 @query(f"SELECT e // 86400 * 86400 AS w_start, {_MOMENTS} FROM {_EV} GROUP BY 1")
