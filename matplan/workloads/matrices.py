@@ -357,9 +357,10 @@ def mat_transpose(spark, sf):
 _PRODUCT = f"WITH a AS ({cells_sql(P, 'p_partkey', 'part', 'WHERE p_partkey < 500')}), b(k, j, w) AS (VALUES (0, 0, 1.0), (0, 1, 2.0), (1, 0, -1.0), (2, 1, 3.0)) SELECT a.i, CAST(b.j AS INT) AS j, CAST(sum(a.v * b.w) AS DOUBLE) + 0.0 AS v FROM a JOIN b ON a.j = b.k GROUP BY a.i, b.j"
 
 
-def _product(how):
+def _product(how, stop=500):
     def run(spark, sf):
-        a = fx.part3(spark, sf).rows(None, 500)
+        a = fx.part3(spark, sf)
+        a = a if stop is None else a.rows(None, stop)
         b = Matrix.from_local(spark, np.array([[1.0, 2.0], [-1.0, 0.0], [0.0, 3.0]]))
         return (a @ b).cells(Plan(product=how)).select(F.col("i").cast("long").alias("i"), F.col("j").cast("int").alias("j"), F.col("v") + 0.0).toDF("i", "j", "v")
 
@@ -369,6 +370,11 @@ def _product(how):
 QUERIES.update(mat_product=_product("cell_join"), product_cell_join=_product("cell_join"), product_tile_join=_product("tile_join"))
 ORACLES.update(mat_product=_PRODUCT, product_cell_join=_PRODUCT, product_tile_join=f"SELECT * FROM ({_PRODUCT}) WHERE v <> 0")
 
+#: The same products of the whole table.
+_PRODUCT_WHOLE = f"WITH a AS ({cells_sql(P, 'p_partkey', 'part')}), b(k, j, w) AS (VALUES (0, 0, 1.0), (0, 1, 2.0), (1, 0, -1.0), (2, 1, 3.0)) SELECT a.i, CAST(b.j AS INT) AS j, CAST(sum(a.v * b.w) AS DOUBLE) + 0.0 AS v FROM a JOIN b ON a.j = b.k GROUP BY a.i, b.j"
+QUERIES.update(mat_product_whole=_product("cell_join", None), product_cell_join_whole=_product("cell_join", None), product_tile_join_whole=_product("tile_join", None))
+ORACLES.update(mat_product_whole=_PRODUCT_WHOLE, product_cell_join_whole=_PRODUCT_WHOLE, product_tile_join_whole=f"SELECT * FROM ({_PRODUCT_WHOLE}) WHERE v <> 0")
+
 
 @query(f"SELECT CAST(j AS BIGINT) AS i, CAST(0 AS INT) AS j, sum(v) AS v FROM ({cells_sql(P, 'p_partkey', 'part')}) GROUP BY j")
 def local_times(spark, sf):

@@ -1,6 +1,9 @@
 """Registered queries take the whole table, however it is stored."""
 
-from matplan.workloads import algorithms
+import numpy as np
+
+from matplan.workloads import algorithms, matrices
+from matplan.workloads import fixtures as fx
 
 
 def test_streams_over_unordered_files(spark, tmp_path):
@@ -12,3 +15,13 @@ def test_streams_over_unordered_files(spark, tmp_path):
     want = sorted(map(tuple, spark.sql(pairs).collect()))
     assert want and sorted(map(tuple, algorithms.stream_interval_join(spark, str(tmp_path)).collect())) == want
     assert algorithms.stream_dedupe(spark, str(tmp_path)).first().n == ev.select("event_type", "user_id").distinct().count()
+
+
+def test_products_of_all_rows(spark):
+    """Cells of the whole product against numpy."""
+    sf, b = "/root/testdata/sf0.01", np.array([[1.0, 2.0], [-1.0, 0.0], [0.0, 3.0]])
+    cells = spark.read.parquet(f"{sf}/part.parquet").selectExpr("p_partkey", *[f"CAST({c} AS DOUBLE) AS c{k}" for k, c in enumerate(fx.PART3)]).collect()
+    want = {(r[0], j): v for r in cells for j, v in enumerate(np.array(r[1:]) @ b)}
+    for name in ("mat_product_whole", "product_cell_join_whole", "product_tile_join_whole"):
+        got = {(r.i, r.j): r.v for r in matrices.QUERIES[name](spark, sf).collect()}
+        assert all(abs(got.get(k, 0.0) - v) < 1e-6 for k, v in want.items()) and set(got) <= set(want), name
