@@ -186,6 +186,7 @@ def join_salted(spark, sf):
 
 # -- aggregations -----------------------------------------------------------------------------------------------------
 both("rows_from_cells", "SELECT l_orderkey, array_sort(collect_list(l_partkey)) AS parts FROM lineitem WHERE l_orderkey < 500 GROUP BY l_orderkey".replace("array_sort(collect_list(l_partkey)) AS parts", "array_join(array_sort(collect_list(l_partkey)), ',') AS parts"), "SELECT l_orderkey, array_to_string(list_sort(list(l_partkey)), ',') AS parts FROM lineitem WHERE l_orderkey < 500 GROUP BY l_orderkey")
+both("rows_from_cells_whole", "SELECT l_orderkey, array_join(array_sort(collect_list(l_partkey)), ',') AS parts FROM lineitem GROUP BY l_orderkey", "SELECT l_orderkey, array_to_string(list_sort(list(l_partkey)), ',') AS parts FROM lineitem GROUP BY l_orderkey")
 both("agg_colstats", "SELECT sum(l_quantity) AS s, count(*) AS n, min(l_extendedprice) AS lo, max(l_extendedprice) AS hi, round(avg(l_discount), 8) AS m, round(variance(l_quantity), 6) AS v, round(stddev(l_quantity), 6) AS sd, round(covar_samp(l_quantity, l_extendedprice), 2) AS c FROM lineitem")
 both("agg_moments", "SELECT round(skewness(l_extendedprice), 4) AS sk, round(kurtosis(l_extendedprice), 4) AS ku, round(covar_pop(l_quantity, l_tax), 6) AS cp FROM lineitem", "SELECT round(m3 / pow(m2, 1.5), 4) AS sk, round(m4 / (m2 * m2) - 3, 4) AS ku, cp FROM (SELECT avg(pow(x - m, 2)) AS m2, avg(pow(x - m, 3)) AS m3, avg(pow(x - m, 4)) AS m4, any_value(cp) AS cp FROM (SELECT l_extendedprice AS x, avg(l_extendedprice) OVER () AS m, (SELECT round(covar_pop(l_quantity, l_tax), 6) FROM lineitem) AS cp FROM lineitem))")
 both("agg_corr", "SELECT l_returnflag, round(corr(l_quantity, l_extendedprice), 8) AS c FROM lineitem GROUP BY l_returnflag")

@@ -2,7 +2,7 @@
 
 import numpy as np
 
-from matplan.workloads import algorithms, matrices
+from matplan.workloads import algorithms, matrices, relational
 from matplan.workloads import fixtures as fx
 
 
@@ -25,3 +25,12 @@ def test_products_of_all_rows(spark):
     for name in ("mat_product_whole", "product_cell_join_whole", "product_tile_join_whole"):
         got = {(r.i, r.j): r.v for r in matrices.QUERIES[name](spark, sf).collect()}
         assert all(abs(got.get(k, 0.0) - v) < 1e-6 for k, v in want.items()) and set(got) <= set(want), name
+
+
+def test_rows_from_all_cells(spark):
+    """Every order, with all its parts."""
+    sf, want = "/root/testdata/sf0.01", {}
+    for r in spark.read.parquet(f"{sf}/lineitem.parquet").select("l_orderkey", "l_partkey").collect():
+        want.setdefault(r[0], []).append(r[1])
+    got = {r.l_orderkey: r.parts for r in relational.QUERIES["rows_from_cells_whole"](spark, sf).collect()}
+    assert got == {k: ",".join(map(str, sorted(v))) for k, v in want.items()}
