@@ -1,18 +1,21 @@
-"""Naive Bayes text classification: multinomial and complement, on term counts in CELL form."""
+"""Naive Bayes text classification: multinomial and complement, by products of sparse matrices (term counts in CELL form)."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..matrix import Matrix
+from ..sources.io import keep
 
-def term_counts(df: DataFrame, id_col: str, text_col: str, min_df: int = 1) -> DataFrame:
-    """(doc, term, tf): lower-cased words of ASCII letters only."""
+
+def term_counts(df: DataFrame, id_col: str, text_col: str, min_df: int = 1, written: bool = True) -> DataFrame:
+    """(doc, term, tf): lower-cased words of ASCII letters only. `written`: texts are split once, into a table."""
     words = df.select(F.col(id_col).alias("doc"), F.explode(F.split(F.lower(F.col(text_col)), r"[ \t\n\r]+")).alias("term")).where("term rlike '^[a-z]+$'")
     out = words.groupBy("doc", "term").agg(F.count("*").cast("double").alias("tf"))
     if min_df > 1:
         out = out.join(out.groupBy("term").count().where(F.col("count") >= min_df).select("term"), "term", "left_semi")
-    return out
+    return keep(out, "term-counts") if written else out
 
 
 def tfidf(counts: DataFrame) -> DataFrame:
@@ -22,20 +25,28 @@ def tfidf(counts: DataFrame) -> DataFrame:
     return counts.join(df, "term").select("doc", "term", (F.col("tf") * F.log(F.lit(float(docs)) / F.col("df"))).alias("tf"))
 
 
+def class_sums(counts: DataFrame, labels: DataFrame) -> DataFrame:
+    """(label, term, t): the class indicators' cross product with the sparse term matrix."""
+    classes = Matrix.from_cells(labels.select(F.col("doc").alias("i"), F.col("label").alias("j"), F.lit(1.0).alias("v")))
+    terms = Matrix.from_cells(counts.select(F.col("doc").alias("i"), F.col("term").alias("j"), F.col("tf").alias("v")))
+    return (classes.T @ terms).cells().select(F.col("i").alias("label"), F.col("j").alias("term"), F.col("v").alias("t"))
+
+
 def fit(counts: DataFrame, labels: DataFrame, alpha: float = 1.0, variant: str = "multinomial", weight_norm: bool = False) -> tuple[DataFrame, DataFrame]:
-    """Weights (label, term, w) of the terms seen with any class, and priors (label, prior). `labels`: (doc, label).
+    """Weights (label, term, w) of the terms seen with any class, and priors (label, prior). `labels`: (doc, label), a row
+    per document; `counts` is read twice, so give a written table (`term_counts` with `written`).
 
-    A term that a class never had gets its smoothed weight from `missing` at prediction, so absent pairs are not stored
-    for the multinomial variant beyond one row per class ("" term)."""
-    joined = counts.join(labels, "doc")
-    per = joined.groupBy("label", "term").agg(F.sum("tf").alias("t"))
+    Every class has a weight of every such term: what it never had counts as zero before smoothing."""
+    per = keep(class_sums(counts, labels), "class-sums")
     classes = labels.groupBy("label").agg(F.count("*").alias("n"))
-    size = per.select("term").distinct().count()
+    terms = per.select("term").distinct()
+    size = terms.count()
     prior = classes.select("label", F.log(F.col("n") / F.sum("n").over(Window.partitionBy())).alias("prior"))  # a row per class
-    grid = per.select("term").distinct().crossJoin(F.broadcast(classes.select("label")))
+    grid = terms.crossJoin(F.broadcast(classes.select("label")))
     full = grid.join(per, ["label", "term"], "left").withColumn("t", F.coalesce("t", F.lit(0.0)))
     if variant == "complement":
         full = full.withColumn("t", F.sum("t").over(Window.partitionBy("term")) - F.col("t"))
+    full = keep(full, "class-grid")
     total = full.groupBy("label").agg(F.sum("t").alias("total"))
     w = full.join(F.broadcast(total), "label").select("label", "term", F.log((F.col("t") + alpha) / (F.col("total") + alpha * size)).alias("w"))
     if weight_norm:
@@ -44,15 +55,21 @@ def fit(counts: DataFrame, labels: DataFrame, alpha: float = 1.0, variant: str =
     return w, prior
 
 
-def predict(counts: DataFrame, model: tuple[DataFrame, DataFrame], variant: str = "multinomial") -> DataFrame:
-    """(doc, label): the best class, the least label on ties; terms never seen are skipped."""
+def predict(counts: DataFrame, model: tuple[DataFrame, DataFrame], docs: DataFrame, variant: str = "multinomial") -> DataFrame:
+    """(doc, label) for every row of `docs` (doc): the best class, the least label on ties. Terms never seen are skipped;
+    a document with none that was has the class of the greatest prior. Scores are the term matrix's product with the weights."""
     w, prior = model
-    s = counts.join(w, "term").groupBy("doc", "label").agg(F.sum(F.col("tf") * F.col("w")).alias("s"))
+    terms = Matrix.from_cells(counts.join(docs, "doc", "left_semi").select(F.col("doc").alias("i"), F.col("term").alias("j"), F.col("tf").alias("v")))
+    weights = Matrix.from_cells(w.select(F.col("term").alias("i"), F.col("label").alias("j"), F.col("w").alias("v")))
+    s = (terms @ weights).cells().select(F.col("i").alias("doc"), F.col("j").alias("label"), F.col("v").alias("s"))
     if variant == "complement":
         s = s.withColumn("s", -F.col("s"))
     else:
-        s = s.join(F.broadcast(prior), "label").withColumn("s", F.col("s") + F.col("prior"))
-    return s.groupBy("doc").agg(F.max(F.struct(F.round("s", 6).alias("s"), F.lit(0))).alias("top"), F.collect_list(F.struct(F.round("s", 6).alias("s"), "label")).alias("all")).select("doc", F.array_min(F.transform(F.filter("all", lambda x: x["s"] == F.col("top")["s"]), lambda x: x["label"])).alias("label"))
+        s = s.join(F.broadcast(prior), "label").select("doc", "label", (F.col("s") + F.col("prior")).alias("s"))
+    best = F.min(F.struct((-F.round("s", 6)).alias("cost"), "label"))["label"].alias("label")
+    usual = prior.agg(F.min(F.struct((-F.round("prior", 6)).alias("cost"), "label"))["label"].alias("usual"))
+    found = s.groupBy("doc").agg(best)
+    return docs.join(found, "doc", "left").crossJoin(F.broadcast(usual)).select("doc", F.coalesce("label", "usual").alias("label"))
 
 
 def confusion(pred: DataFrame, truth: DataFrame) -> DataFrame:

@@ -5,6 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..matrix import Matrix
+from ..sources.io import keep
+
 
 def binarize(inter: DataFrame, user: str, item: str, max_per_user: int | None = None) -> DataFrame:
     """Distinct (u, it). With `max_per_user`, a user keeps so many items by hash order, which bounds the pairs."""
@@ -35,16 +38,29 @@ def scored(pairs: DataFrame, left: DataFrame, right: DataFrame, users: int, scor
     return full.select("i", "j", "n", by.alias("score"))
 
 
+def _incidence(bin_: DataFrame) -> Matrix:
+    return Matrix.from_cells(bin_.select(F.col("u").alias("i"), F.col("it").alias("j"), F.lit(1.0).alias("v")))
+
+
+def _pairs(product: Matrix, min_count: int) -> DataFrame:
+    found = product.cells().select("i", "j", F.col("v").cast("long").alias("n"))
+    return found.where(F.col("n") >= min_count) if min_count > 1 else found
+
+
 def cooccurrence(bin_: DataFrame, score: str = "count", min_count: int = 1, self_pairs: bool = False) -> DataFrame:
-    a, b = bin_.select("u", F.col("it").alias("i")), bin_.select("u", F.col("it").alias("j"))
-    pairs = a.join(b, "u").where(F.lit(True) if self_pairs else F.col("i") != F.col("j")).groupBy("i", "j").agg(F.count("*").alias("n")).where(F.col("n") >= min_count)
+    """(i, j, n, score) of items that share users: the sparse self-cross of the incidence matrix, half of it made. A user of
+    very many items is dealt over tasks, none of the items dropped."""
+    bin_ = keep(bin_, "interactions")
+    x = _incidence(bin_)
+    pairs = _pairs(x.T @ x, min_count)
     counts = bin_.groupBy("it").agg(F.count("*").alias("c"))
-    return scored(pairs, counts, counts, bin_.select("u").distinct().count(), score)
+    return scored(pairs if self_pairs else pairs.where("i <> j"), counts, counts, bin_.select("u").distinct().count(), score)
 
 
 def cross_cooccurrence(primary: DataFrame, secondary: DataFrame, score: str = "count", min_count: int = 1) -> DataFrame:
-    """Pairs (item of the primary behaviour, item of the secondary) over users of both."""
-    pairs = primary.select("u", F.col("it").alias("i")).join(secondary.select("u", F.col("it").alias("j")), "u").groupBy("i", "j").agg(F.count("*").alias("n")).where(F.col("n") >= min_count)
+    """Pairs (item of the primary behaviour, item of the secondary) over users of both: a sparse cross product."""
+    primary, secondary = keep(primary, "primary"), keep(secondary, "secondary")
+    pairs = _pairs(_incidence(primary).T @ _incidence(secondary), min_count)
     users = primary.select("u").union(secondary.select("u")).distinct().count()
     count = lambda d: d.groupBy("it").agg(F.count("*").alias("c"))
     return scored(pairs, count(primary), count(secondary), users, score)

@@ -6,6 +6,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -97,7 +98,7 @@ def ridge_cg(x: Matrix, y: Matrix, lam: float, iters: int = 100, tol: float = 1e
     their norms first, which keeps the steps few."""
     n = x.ncol
     df = x.append_cols(y).frame(keyed=False)
-    cols = ops.names(n)
+    cols, tasks = ops.names(n), ops.tasks_of(df)
     sums = df.agg(*[F.sum(F.col(c) * F.col(c)) for c in cols], *[F.sum(F.col(c) * F.col(f"c{n}")) for c in cols]).first()
     scale = 1 / np.sqrt(np.maximum(np.array(sums[:n], float) + lam, 1e-300))
     b = np.array(sums[n:], float) * scale
@@ -110,9 +111,10 @@ def ridge_cg(x: Matrix, y: Matrix, lam: float, iters: int = 100, tol: float = 1e
             for batch in batches:
                 a = ops._array(batch, cols)
                 total += a @ (w @ a)
-            yield pa.RecordBatch.from_pydict({"part": [0], "payload": [total.tobytes()]}, pa.schema([("part", pa.int64()), ("payload", pa.binary())]))
+            yield pa.RecordBatch.from_pydict({"part": [TaskContext.get().partitionId()], "stripe": [0], "payload": [total.tobytes()]}, ops.PARTIAL)
 
-        return ops.combine(df.select(*cols).mapInArrow(fold, "part long, payload binary")) * scale + lam * w * scale
+        parts = df.select(*cols).mapInArrow(fold, "part long, stripe int, payload binary")
+        return ops.collect_stripes(ops.add_up(parts, tasks, 8 * n), [n])[0] * scale + lam * w * scale
 
     beta = np.zeros(n)
     r = b.copy()

@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..matrix import Matrix
 from ..operators import products as ops
@@ -15,13 +18,59 @@ def one_hot(df: DataFrame, col: str, vocab: list[str], drop: str | None = None)
 
 
 def index_encode(df: DataFrame, col: str, max_vocab: int = 100_000) -> tuple[DataFrame, DataFrame]:
-    """`col_idx` by sorted vocabulary, and the vocabulary (value, idx). Null has null."""
+    """`col_idx` by sorted vocabulary, and the vocabulary (value, idx). Null has null. Values are numbered in a range-sorted
+    frame from counts of its partitions, so no task sees the whole vocabulary."""
+    from ..sources.io import rekey
+
     vocab = df.select(F.col(col).alias("value")).where("value IS NOT NULL").distinct()
-    vocab = vocab.select("value", (F.row_number().over(Window.orderBy("value")) - 1).alias("idx"))
+    vocab = rekey(vocab.repartitionByRange("value").sortWithinPartitions("value")).select("value", F.col("ordinal").alias("idx"))
     side = F.broadcast(vocab) if vocab.count() <= max_vocab else vocab
     return df.join(side, df[col] == side["value"], "left").drop("value").withColumnRenamed("idx", f"{col}_idx"), vocab
 
 
+def vector_sum(df: DataFrame, group: str, col: str, size: int, compensated: bool = False, bound: int = 4096) -> DataFrame:
+    """(group, s): sums of an array column of `size` numbers by group. Every task first sums its own rows (at most `bound`
+    groups at a time), so what is shuffled is a vector per task and group. `compensated`: with Neumaier's corrections, which
+    travel beside the sums. A null array or one of another size fails."""
+    out = T.StructType([df.select(group).schema[0], T.StructField("s", T.ArrayType(T.DoubleType())), T.StructField("e", T.ArrayType(T.DoubleType()))])
+
+    def plus(held, v, c=0.0):
+        total, err = held
+        new = total + v
+        err += c
+        if compensated:
+            err += np.where(np.abs(total) >= np.abs(v), (total - new) + v, (v - new) + total)
+        return new, err
+
+    def add(batches):
+        held: dict = {}
+
+        def flush():
+            got = pa.RecordBatch.from_pydict({group: list(held), "s": [t.tolist() for t, _ in held.values()], "e": [e.tolist() for _, e in held.values()]}, to_arrow_schema(out))
+            held.clear()
+            return got
+
+        for b in batches:
+            sums = b.column("s")
+            errors = b.column("e") if "e" in b.schema.names else None
+            if sums.null_count or len(sums.flatten()) != b.num_rows * size:
+                raise ValueError(f"an array is null or not of size {size}")
+            v = sums.flatten().to_numpy(zero_copy_only=False).astype(float).reshape(-1, size)
+            c = errors.flatten().to_numpy(zero_copy_only=False).reshape(-1, size) if errors is not None else None
+            for i, g in enumerate(b.column(group).to_pylist()):
+                if g not in held and len(held) >= bound:
+                    yield flush()
+                held[g] = plus(held.get(g, (np.zeros(size), np.zeros(size))), v[i], 0.0 if c is None else c[i])
+        if held:
+            yield flush()
+
+    from pyspark.sql.pandas.types import to_arrow_schema
+
+    parts = df.select(group, F.col(col).cast("array<double>").alias("s")).mapInArrow(add, out)
+    whole = parts.groupBy(group).applyInArrow(lambda t: pa.Table.from_batches(add(iter(t.combine_chunks().to_batches())), to_arrow_schema(out)), out)
+    return whole.select(group, F.zip_with("s", "e", lambda s, e: s + e).alias("s"))
+
+
 def hash_code(c: Column, dims: int, seed: int = 0) -> Column:
     """Bucket of a string from seven hexadecimal digits of MD5: the same in any engine."""
     return F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}/"), c)), 1, 7), 16, 10).cast("long") % dims

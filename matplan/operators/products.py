@@ -1,10 +1,13 @@
 """Physical operators for products. Row matrices come as WIDE frames: numeric columns c0.. and, where needed, `key`.
 
-Dense partial results travel as (part, payload) rows, payload being little-endian doubles.
+Dense partial results travel as (part, stripe, payload) rows, payload being little-endian doubles of a range of columns.
 """
 
 from __future__ import annotations
 
+import re
+from collections.abc import Callable
+
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
@@ -12,6 +15,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 ROWS = 16_384  # rows multiplied at a time
+ROW_CELLS = 4096  # cells of a sparse row that stay together
+GROUP_BYTES = 256 << 20  # of payloads added in one task
+PARTIAL = pa.schema([("part", pa.int64()), ("stripe", pa.int32()), ("payload", pa.binary())])
+_PARTITIONS = re.compile(r"Exchange \w+[pP]artitioning\((?:.*?, )?(\d+)\)")
+#: Gives both operands of a batch as arrays of (columns, rows).
+Reader = Callable[[pa.RecordBatch], tuple[np.ndarray, np.ndarray]]
 
 
 def names(n: int, prefix: str = "c") -> list[str]:
@@ -23,36 +32,42 @@ def _array(batch: pa.RecordBatch, cols: list[str]) -> np.ndarray:
     return np.array([batch.column(c).to_numpy(zero_copy_only=False) for c in cols], float)
 
 
-def _partials(df: DataFrame, left: list[str], right: list[str], weight: str | None = None) -> DataFrame:
-    """(part, payload): each task's left-transpose-times-right over all its rows."""
+def column_reader(left: list[str], right: list[str] | None = None, weight: str | None = None) -> Reader:
+    """Reads the operands off named columns; without `right` both are the same matrix."""
 
-    def fold(batches):
-        total = np.zeros((len(left), len(right)))
-        for batch in batches:
-            for i in range(0, batch.num_rows, ROWS):
-                piece = batch.slice(i, ROWS)
-                a = _array(piece, left)
-                b = a if right == left else _array(piece, right)
-                total += (a * piece.column(weight).to_numpy(zero_copy_only=False) if weight else a) @ b.T
-        yield pa.RecordBatch.from_pydict({"part": [TaskContext.get().partitionId()], "payload": [total.tobytes()]}, pa.schema([("part", pa.int64()), ("payload", pa.binary())]))
+    def read(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+        a = _array(batch, left)
+        b = a if right is None or right == left else _array(batch, right)
+        return (a * batch.column(weight).to_numpy(zero_copy_only=False) if weight else a), b
+
+    return read
 
-    wanted = list(dict.fromkeys([*left, *right, *([weight] if weight else [])]))
-    return df.select(*wanted).mapInArrow(fold, "part long, payload binary")
 
+def ranges(n: int, parts: int) -> list[tuple[int, int]]:
+    step = -(-n // max(1, parts))
+    return [(lo, min(n, lo + step)) for lo in range(0, n, step)]
 
-def _packed_partials(df: DataFrame, cols: list[str]) -> DataFrame:
-    """(part, payload): each task's upper triangle of its own Gram matrix."""
+
+def partials(df: DataFrame, read: Reader, bounds: list[tuple[int, int]], symmetric: bool = False) -> DataFrame:
+    """(part, stripe, payload): for each column range of the left operand, a task's left-transpose-times-right over all its
+    rows: one payload per task and range, whatever the rows. `symmetric`: of a self-cross, right of the diagonal block only."""
 
     def fold(batches):
-        n = len(cols)
-        total, upper = np.zeros((n, n)), np.triu_indices(n)
+        totals: list = [None] * len(bounds)
         for batch in batches:
             for i in range(0, batch.num_rows, ROWS):
-                a = _array(batch.slice(i, ROWS), cols)
-                total += a @ a.T
-        yield pa.RecordBatch.from_pydict({"part": [TaskContext.get().partitionId()], "payload": [total[upper].tobytes()]}, pa.schema([("part", pa.int64()), ("payload", pa.binary())]))
+                a, b = read(batch.slice(i, ROWS))
+                for s, (lo, hi) in enumerate(bounds):
+                    got = a[lo:hi] @ (b[lo:] if symmetric else b).T
+                    if totals[s] is None:
+                        totals[s] = got
+                    else:
+                        totals[s] += got
+        made = [s for s, t in enumerate(totals) if t is not None]
+        for s in made:  # a payload at a time
+            yield pa.RecordBatch.from_pydict({"part": [TaskContext.get().partitionId()], "stripe": [s], "payload": [totals[s].tobytes()]}, PARTIAL)
 
-    return df.select(*cols).mapInArrow(fold, "part long, payload binary")
+    return df.mapInArrow(fold, "part long, stripe int, payload binary")
 
 
 def add_payloads(group: pa.Table) -> pa.Table:
@@ -66,32 +81,134 @@ def add_payloads(group: pa.Table) -> pa.Table:
         new = total + v
         comp += np.where(np.abs(total) >= np.abs(v), (total - new) + v, (v - new) + total)
         total = new
-    part = group.column("part")[0].as_py()
-    return pa.table({"part": [part], "payload": [(total + comp).tobytes()]}, pa.schema([("part", pa.int64()), ("payload", pa.binary())]))
+    return pa.table({"part": group.column("part")[:1], "stripe": group.column("stripe")[:1], "payload": pa.array([(total + comp).tobytes()], pa.binary())})
+
+
+def tasks_of(df: DataFrame) -> int:
+    """A bound of the tasks of `df` without running any of its shuffles."""
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    if "Exchange" not in plan:
+        return df.rdd.getNumPartitions()
+    return max([int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *map(int, _PARTITIONS.findall(plan))])
+
+
+def add_up(parts: DataFrame, tasks: int, payload_bytes: int, how: str = "auto", fan_in: int = 256, last: bool = False, merge=add_payloads) -> DataFrame:
+    """Partial results summed (or merged otherwise) through a tree until few enough per stripe for one place; `last`:
+    until one is left.
+
+    A task adds at most `fan_in` payloads, fewer where they are large (GROUP_BYTES). "driver": no tree at all."""
+    fan = max(2, min(fan_in, GROUP_BYTES // max(1, payload_bytes)))
+    again = how == "tree" or last
+    while how != "driver" and (tasks > fan or again and tasks > 0):
+        tasks = -(-tasks // fan)
+        parts = parts.withColumn("part", F.pmod("part", F.lit(tasks))).groupBy("stripe", "part").applyInArrow(merge, "part long, stripe int, payload binary")
+        again = last and tasks > 1
+    return parts
+
+
+def collect_stripes(parts: DataFrame, sizes: list[int]) -> list[np.ndarray]:
+    """The stripes' sums on the driver, zeros where no row was."""
+    out = [np.zeros(k) for k in sizes]
+    for r in parts.select("stripe", "payload").toLocalIterator():
+        out[r.stripe] += np.frombuffer(r.payload)
+    return out
+
+
+def fewer(df: DataFrame, tasks: int, most: int) -> tuple[DataFrame, int]:
+    """At most `most` tasks, each with several splits, so that partial results stay few; no shuffle."""
+    return (df.coalesce(most), most) if tasks > most else (df, tasks)
+
+
+def _trapezoids(n: int, bounds: list[tuple[int, int]]) -> list[int]:
+    return [(hi - lo) * (n - lo) for lo, hi in bounds]
+
+
+def _mirrored(stripes: list[np.ndarray], bounds: list[tuple[int, int]], n: int) -> np.ndarray:
+    out = np.zeros((n, n))
+    for (lo, hi), v in zip(bounds, stripes, strict=True):
+        out[lo:hi, lo:] = v.reshape(hi - lo, n - lo)
+    upper = np.triu(out)
+    return upper + np.triu(upper, 1).T
+
 
+def block_gram(df: DataFrame, n: int, how: str = "auto", fan_in: int = 256, read: Reader | None = None, most: int = 4096) -> np.ndarray:
+    """Self-cross by local Gram matrices; of many columns in eight ranges, so that little beyond the upper triangle is made
+    or sent."""
+    bounds = ranges(n, 8 if n > 128 else 1)
+    df, tasks = fewer(df, tasks_of(df), most)
+    parts = add_up(partials(df, read or column_reader(names(n)), bounds, True), tasks, max(_trapezoids(n, bounds)) * 8, how, fan_in)
+    return _mirrored(collect_stripes(parts, _trapezoids(n, bounds)), bounds, n)
 
-def combine(partials: DataFrame, how: str = "auto", fan_in: int = 256, parts: int | None = None) -> np.ndarray:
-    """Sum of all payloads on the driver: directly from few tasks, through a tree of sums from many.
 
-    `parts` bounds the number of partials; each tree level divides it by `fan_in`."""
-    if how != "driver":
-        n = parts if parts is not None else partials.rdd.getNumPartitions()
-        while n > fan_in or how == "tree":
-            n = max(1, -(-n // fan_in))
-            partials = partials.withColumn("part", F.pmod("part", F.lit(n))).groupBy("part").applyInArrow(add_payloads, "part long, payload binary")
-            how = "auto"
-    return sum(np.frombuffer(r.payload) for r in partials.select("payload").collect())
+def block_cross(df: DataFrame, read: Reader, p: int, q: int, how: str = "auto", fan_in: int = 256, col_ranges: int = 1, most: int = 4096) -> np.ndarray:
+    """Left (p columns) transposed times right (q columns), whose rows `read` gives side by side; all ranges in one pass."""
+    bounds = ranges(p, col_ranges)
+    df, tasks = fewer(df, tasks_of(df), most)
+    sizes = [(hi - lo) * q for lo, hi in bounds]
+    parts = add_up(partials(df, read, bounds), tasks, max(sizes) * 8, how, fan_in)
+    return np.concatenate([v.reshape(-1, q) for v in collect_stripes(parts, sizes)])
 
 
-def block_gram(df: DataFrame, n: int, how: str = "auto", fan_in: int = 256) -> np.ndarray:
-    """Self-cross by local Gram matrices."""
-    packed, out = combine(_packed_partials(df, names(n)), how, fan_in), np.zeros((n, n))
-    out[np.triu_indices(n)] = packed
-    return out + np.triu(out, 1).T
+def _passes(bounds: list[tuple[int, int]], sizes: list[int], room: int) -> list[list[int]]:
+    """Ranges that a task can sum at once."""
+    out: list[list[int]] = []
+    held = 0
+    for s, k in enumerate(sizes):
+        if not out or held + 8 * k > room:
+            out, held = [*out, []], 0
+        out[-1].append(s)
+        held += 8 * k
+    return out
 
 
-def block_cross(df: DataFrame, left: list[str], right: list[str], how: str = "auto", fan_in: int = 256, weight: str | None = None) -> np.ndarray:
-    return combine(_partials(df, left, right, weight), how, fan_in).reshape(len(left), len(right))
+def striped_partials(df: DataFrame, read: Reader, bounds: list[tuple[int, int]], sizes: list[int], room: int, symmetric: bool) -> DataFrame:
+    """Partials of all ranges; the input is read again for each lot of ranges whose sums fit a task's `room`."""
+    zeros = lambda it: (pa.RecordBatch.from_pydict({"part": [0], "stripe": [s], "payload": [bytes(8 * sizes[s])]}, PARTIAL) for b in it for s in b.column(0).to_pylist())
+    out = df.sparkSession.range(0, len(bounds), 1, len(bounds)).mapInArrow(zeros, "part long, stripe int, payload binary")  # a matrix without rows
+    for lot in _passes(bounds, sizes, room):
+        one = partials(df, read, [bounds[s] for s in lot], symmetric).withColumn("stripe", F.element_at(F.lit(lot), F.col("stripe") + 1))
+        out = out.unionByName(one)
+    return out
+
+
+def striped(df: DataFrame, n: int, stripes: int, replicate: bool = False, read: Reader | None = None, room: int = 1 << 62, fan_in: int = 256, most: int = 4096) -> DataFrame:
+    """Self-cross cells in stripes of rows, never whole in one place: tasks sum their own rows first, so each gives one
+    payload a stripe, and these meet in a tree. A lot of stripes that fits `room` shares a pass; `replicate`: a pass each."""
+    bounds = ranges(n, stripes)
+    df, tasks = fewer(df, tasks_of(df), most)
+    sizes = _trapezoids(n, bounds)
+    parts = striped_partials(df, read or column_reader(names(n)), bounds, sizes, 0 if replicate else room, True)
+
+    def cells(batches):
+        for batch in batches:
+            for s, p in zip(batch.column("stripe").to_pylist(), batch.column("payload")):
+                lo, hi = bounds[s]
+                block = np.frombuffer(p.as_py()).reshape(hi - lo, n - lo)
+                for r in range(hi - lo):
+                    j = np.arange(lo + r, n)
+                    v = block[r, r:]
+                    i = np.full(len(j), lo + r)
+                    yield pa.RecordBatch.from_pydict({"i": np.concatenate([i, j[1:]]).astype(np.int64), "j": np.concatenate([j, i[1:]]).astype(np.int32), "v": np.concatenate([v, v[1:]])})
+
+    return add_up(parts, tasks, max(sizes) * 8, "tree", fan_in, last=True).mapInArrow(cells, "i long, j int, v double")
+
+
+def striped_cross(df: DataFrame, read: Reader, p: int, q: int, col_ranges: int, room: int, fan_in: int = 256, most: int = 4096) -> DataFrame:
+    """Cross product cells by column ranges of the left, none of them on the driver."""
+    bounds = ranges(p, col_ranges)
+    df, tasks = fewer(df, tasks_of(df), most)
+    sizes = [(hi - lo) * q for lo, hi in bounds]
+    parts = striped_partials(df, read, bounds, sizes, room, False)
+
+    def cells(batches):
+        for batch in batches:
+            for s, x in zip(batch.column("stripe").to_pylist(), batch.column("payload")):
+                lo, hi = bounds[s]
+                block = np.frombuffer(x.as_py()).reshape(hi - lo, q)
+                for r in range(hi - lo):
+                    yield pa.RecordBatch.from_pydict({"i": np.full(q, lo + r, np.int64), "j": np.arange(q, dtype=np.int32), "v": block[r]})
+
+    return add_up(parts, tasks, max(sizes) * 8, "tree", fan_in, last=True).mapInArrow(cells, "i long, j int, v double")
 
 
 def cells_of(df: DataFrame, n: int, prefix: str = "c", key: str = "key") -> DataFrame:
@@ -111,53 +228,6 @@ def row_outer(df: DataFrame, n: int, symmetric: bool = False) -> DataFrame:
     return out.select(F.col("i").cast("long").alias("i"), F.col("j").cast("int").alias("j"), "v")
 
 
-def striped(df: DataFrame, n: int, stripes: int, group_rows: int = ROWS, replicate: bool = False) -> DataFrame:
-    """Self-cross cells, made stripe after stripe: a task holds one stripe of n x ceil(n / stripes) at a time.
-
-    Each group of rows gives every stripe in turn, so the input is read once; a stripe's sums meet in one task, but no
-    task needs two stripes. `replicate`: one task per stripe and partition instead, the input read once per stripe."""
-    cols, step = names(n), -(-n // stripes)
-    bounds = [(s, min(n, s + step)) for s in range(0, n, step)]
-
-    def emit(s, payload):
-        return pa.RecordBatch.from_pydict({"part": [s], "payload": [payload]}, pa.schema([("part", pa.int64()), ("payload", pa.binary())]))
-
-    def fold(batches, only=None):
-        held, rows = [], 0
-
-        def out():
-            a = np.concatenate(held, axis=1)
-            for s, (lo, hi) in enumerate(bounds):
-                if only is None or s == only:
-                    yield emit(s, (a[lo:hi] @ a.T).tobytes())
-
-        for batch in batches:
-            held.append(_array(batch, cols))
-            rows += batch.num_rows
-            if rows >= group_rows:
-                yield from out()
-                held, rows = [], 0
-        if held:
-            yield from out()
-
-    if replicate:
-        parts = None
-        for s in range(len(bounds)):
-            one = df.select(*cols).mapInArrow(lambda it, s=s: fold(it, s), "part long, payload binary")
-            parts = one if parts is None else parts.unionByName(one)
-    else:
-        parts = df.select(*cols).mapInArrow(fold, "part long, payload binary")
-
-    def cells(table: pa.Table) -> pa.Table:
-        got = add_payloads(table)
-        s = got.column("part")[0].as_py()
-        v = np.frombuffer(got.column("payload")[0].as_py())
-        lo, hi = bounds[s]
-        return pa.table({"i": np.repeat(np.arange(lo, hi, dtype=np.int64), n), "j": np.tile(np.arange(n, dtype=np.int32), hi - lo), "v": v})
-
-    return parts.groupBy("part").applyInArrow(cells, "i long, j int, v double")
-
-
 def codegen_gram(df: DataFrame, n: int) -> DataFrame:
     """Self-cross cells as n(n+1)/2 sums in one aggregate; few columns only."""
     pairs = [(i, j) for i in range(n) for j in range(i, n)]
@@ -174,7 +244,8 @@ def cell_product(a: DataFrame, b: DataFrame) -> DataFrame:
 
 def flip(cells: DataFrame, materialized: bool = False) -> DataFrame:
     """Transposed cells: a renaming; `materialized` also sends them to the tasks of their new rows."""
-    out = cells.select(F.col("j").cast("long").alias("i"), F.col("i").alias("j"), "v")
+    j = F.col("j").cast("long") if cells.schema["j"].dataType.simpleString() == "int" else F.col("j")
+    out = cells.select(j.alias("i"), F.col("i").alias("j"), "v")
     return out.repartition("i") if materialized else out
 
 
@@ -219,16 +290,34 @@ def from_tiles(tiles: DataFrame, side: int = 256) -> DataFrame:
     return tiles.mapInArrow(unpack, "i long, j int, v double")
 
 
-def sparse_gram(cells: DataFrame, symmetric: bool = True) -> DataFrame:
-    """Self-cross of a sparse CELL matrix by row outer products of its entries: a join on the row index."""
-    a, b = cells.select("i", F.col("j").alias("p"), F.col("v").alias("x")), cells.select("i", F.col("j").alias("q"), F.col("v").alias("y"))
-    both = a.join(b, "i")
+def _dealt(cells: DataFrame, sizes: DataFrame, mine: str, other: str, j: str, v: str) -> DataFrame:
+    """Cells with the chunk they fall into and one copy for each chunk of the other side; long rows only have several."""
+    s = F.coalesce("chunks", F.lit(1))
+    dealt = cells.join(sizes, "i", "left").select("i", F.col("j").alias(j), F.col("v").alias(v), s.alias("s"))
+    return dealt.select("i", F.pmod(F.xxhash64(j), "s").alias(mine), j, v, F.explode(F.sequence(F.lit(0).cast("long"), F.col("s") - 1)).alias(other))
+
+
+def cell_cross(a: DataFrame, b: DataFrame, symmetric: bool = False, row_cells: int = ROW_CELLS) -> DataFrame:
+    """A transposed, times B, for CELL matrices of the same rows: the pairs of cells of a row, summed by their columns.
+
+    A row of over `row_cells` cells on either side is dealt by chunks of both, so that no task has more than about
+    row_cells^2 of its pairs. `symmetric`: A is B; only half of the pairs are made."""
+    sizes = a.select("i").union(b.select("i")).groupBy("i").agg(F.count("*").alias("c")).where(F.col("c") > row_cells)
+    sizes = sizes.select("i", F.ceil(F.col("c") / row_cells).cast("long").alias("chunks"))
+    both = _dealt(a, sizes, "ca", "cb", "p", "x").join(_dealt(b, sizes, "cb", "ca", "q", "y"), ["i", "ca", "cb"])
     if symmetric:
         both = both.where("p <= q")
     out = both.groupBy("p", "q").agg(F.sum(F.col("x") * F.col("y")).alias("v"))
     if symmetric:
-        out = out.unionByName(out.where("p <> q").select(F.col("q").alias("p"), F.col("p").alias("q"), "v"))
-    return out.select(F.col("p").cast("long").alias("i"), F.col("q").cast("long").alias("j"), "v")
+        out = out.select(F.explode(F.when(F.col("p") != F.col("q"), F.array(F.struct(F.col("p").alias("i"), F.col("q").alias("j"), "v"), F.struct(F.col("q").alias("i"), F.col("p").alias("j"), "v"))).otherwise(F.array(F.struct(F.col("p").alias("i"), F.col("q").alias("j"), "v")))).alias("c")).select("c.*")
+        return out
+    return out.select(F.col("p").alias("i"), F.col("q").alias("j"), "v")
+
+
+def cell_add(a: DataFrame, b: DataFrame, op) -> DataFrame:
+    """Cell by cell over the union of both supports, an absent cell being zero."""
+    both = a.withColumnRenamed("v", "x").join(b.withColumnRenamed("v", "y"), ["i", "j"], "full")
+    return both.select("i", "j", op(F.coalesce("x", F.lit(0.0)), F.coalesce("y", F.lit(0.0))).alias("v"))
 
 
 def local_cells(spark: SparkSession, a: np.ndarray) -> DataFrame:

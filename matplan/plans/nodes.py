@@ -2,14 +2,33 @@
 
 from __future__ import annotations
 
+import hashlib
+import weakref
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 from itertools import count
 
 import numpy as np
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
 _ids = count()
+_fns: weakref.WeakKeyDictionary = weakref.WeakKeyDictionary()
+_fixed: dict[int, tuple] = {}
+_seen: dict[tuple, list] = {}
+
+
+def number_of(fn: Callable) -> int:
+    """The same number for the same function object as long as it lives, never given again."""
+    try:
+        return _fns.setdefault(fn, next(_ids))
+    except TypeError:  # no weak references to it: kept, so that its id can't be given again
+        return _fixed.setdefault(id(fn), (fn, next(_ids)))[1]
+
+
+def digest(a: np.ndarray) -> str:
+    return hashlib.sha1(np.ascontiguousarray(a).tobytes()).hexdigest()
 
 
 @dataclass(frozen=True, eq=False)
@@ -55,6 +74,8 @@ class Source(Node):
     exprs: tuple[Column, ...]
     token: str  # identity of the partitioning
     name: str
+    base: str  # identity of the rows: sources of one base are columns of one frame
+    spec: str | None = None  # bucketing of the table, where it has one
 
     def detail(self):
         return self.name
@@ -64,9 +85,47 @@ class Source(Node):
         return len(self.exprs)
 
 
-def source(df: DataFrame, key: str | None, exprs, token: str | None = None) -> Source:
-    n = next(_ids)
-    return Source(df, key, tuple(exprs), token or f"layout{n}", f"source{n}")
+def source(df: DataFrame, key: str | None, exprs, token: str | None = None, spec: str | None = None) -> Source:
+    """A source node. Handles that Catalyst finds semantically equal share one base, and one name if their columns agree
+    too, so that two readings of a table are recognised as the same rows and the same matrix."""
+    exprs, n, sc = tuple(exprs), next(_ids), df.sparkSession.sparkContext
+    if token is not None:
+        return Source(df, key, exprs, token, f"source{n}", f"base{n}", spec)
+    files = df._jdf.inputFiles()
+    files = (len(files), files[0], files[-1]) if len(files) else ()  # a table written again has other files
+    place = (sc.applicationId, df.semanticHash(), files, key)
+    alike = [s for s in (r() for r in _seen.get(place, [])) if s is not None and s.df.sameSemantics(df)]
+    made = Source(df, key, exprs, f"layout{n}", f"source{n}", f"base{n}", spec)
+    for s in alike:
+        try:
+            mine = s.df.select(*exprs)
+        except AnalysisException:  # columns bound to the other handle
+            continue
+        name = next((t.name for t in alike if t.base == s.base and len(t.exprs) == len(exprs) and t.df.select(*t.exprs).sameSemantics(mine)), f"source{n}")
+        made = Source(s.df, key, exprs, s.token, name, s.base, s.spec)
+        break
+    _seen[place] = [*(r for r in _seen.get(place, []) if r() is not None), weakref.ref(made)]
+    return made
+
+
+@dataclass(frozen=True, eq=False)
+class CellSource(Node):
+    """A sparse matrix: rows (i, j, v) of its cells; absent cells are zero. `i` and `j` may be of any type."""
+
+    df: DataFrame
+    cols: int | None
+    name: str
+
+    def detail(self):
+        return self.name
+
+    @property
+    def ncol(self):
+        return self.cols
+
+
+def cell_source(df: DataFrame, cols: int | None = None) -> CellSource:
+    return CellSource(df.select("i", "j", F.col("v").cast("double").alias("v")), cols, f"cells{next(_ids)}")
 
 
 @dataclass(frozen=True, eq=False)
@@ -185,7 +244,7 @@ class MapBlock(Node):
     keeps_layout: bool = True
 
     def detail(self):
-        return f"{id(self.fn)}"
+        return f"{number_of(self.fn)}"
 
     @property
     def ncol(self):
@@ -200,7 +259,7 @@ class TimesLocal(Node):
     local: np.ndarray
 
     def detail(self):
-        return str(hash(self.local.tobytes()))
+        return f"{self.local.shape}{digest(self.local)}"
 
     @property
     def ncol(self):
@@ -213,7 +272,7 @@ class ColScale(Node):
     diag: np.ndarray
 
     def detail(self):
-        return str(hash(self.diag.tobytes()))
+        return digest(self.diag)
 
     @property
     def ncol(self):
@@ -234,8 +293,13 @@ class RowScale(Node):
 
 @dataclass(frozen=True, eq=False)
 class Barrier(Node):
+    """Kept rows `a`, of what `origin` (one node, out of the tree's sight) was. `carried`: by source name, the kept
+    frame's columns of that source, from which siblings of the same rows are read."""
+
     a: Node
     hint: str
+    origin: tuple[Node, ...] = ()
+    carried: dict[str, tuple[str, ...]] = field(default_factory=dict)
 
     def detail(self):
         return self.hint

@@ -16,14 +16,25 @@ from ..operators import products as ops
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
-    """The reliable checkpoint folder: the session's, or a folder of our own where none is set (local tests)."""
+    """The reliable checkpoint folder: the session's, or in local mode a folder of our own where none is set."""
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        found = sc.getConf().get("spark.checkpoint.dir") or "file://" + tempfile.mkdtemp(prefix="matplan-")
+        found = sc.getConf().get("spark.checkpoint.dir")
+        if not found:
+            if not sc.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir is not set: a cluster needs a folder that all its machines share")
+            found = "file://" + tempfile.mkdtemp(prefix="matplan-")
         sc.setCheckpointDir(found)
     return sc._jsc.sc().getCheckpointDir().get()
 
 
+def keep(df: DataFrame, what: str) -> DataFrame:
+    """Write `df` below the checkpoint folder and read it again: made once, whoever uses it, and safe from lost executors."""
+    path = f"{checkpoint_dir(df.sparkSession)}/{what}-{uuid.uuid4().hex[:12]}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def read_matrix(spark: SparkSession, path: str, key: str | None, cols: list[str], format: str = "parquet", schema: str | None = None, nulls: str = "error", **options) -> Matrix:
     reader = spark.read.format(format).options(**options)
     return Matrix.from_df((reader.schema(schema) if schema else reader).load(path), key, cols, nulls=nulls)
@@ -33,9 +44,15 @@ def from_query(spark: SparkSession, sql: str, key: str | None, cols: list[str],
     return Matrix.from_df(spark.sql(sql, **views) if views else spark.sql(sql), key, cols)
 
 
+def bucket_spec(spark: SparkSession, table: str, key: str) -> str | None:
+    """The bucketing of a table by `key`, as its catalog entry has it."""
+    entry = {r.col_name: r.data_type for r in spark.sql(f"DESCRIBE EXTENDED {table}").collect()}
+    return f"{entry['Num Buckets']} buckets" if entry.get("Bucket Columns", "").replace("`", "") == f"[{key}]" else None
+
+
 def read_bucketed(spark: SparkSession, table: str, key: str, cols: list[str]) -> Matrix:
     """A bucketed table; tables of equal bucket specs join without an exchange."""
-    return Matrix.from_df(spark.table(table), key, cols)
+    return Matrix.from_df(spark.table(table), key, cols, spec=bucket_spec(spark, table, key))
 
 
 def write_bucketed(m: Matrix, table: str, buckets: int) -> None:
@@ -81,10 +98,13 @@ def from_blocks(df: DataFrame, ncol: int) -> Matrix:
     return Matrix.from_df(df.select("keys", "payload").mapInArrow(unpack, "key long, " + ", ".join(f"{c} double" for c in cols)), "key", cols)
 
 
+def wide_cells(cells: DataFrame, ncol: int) -> DataFrame:
+    """CELL to rows (key, c0, ..); absent cells are zero."""
+    return cells.groupBy(F.col("i").alias("key")).agg(*[F.sum(F.when(F.col("j") == j, F.col("v")).otherwise(0.0)).alias(f"c{j}") for j in range(ncol)])
+
+
 def from_cells(cells: DataFrame, ncol: int) -> Matrix:
-    """CELL to rows; absent cells are zero."""
-    wide = cells.groupBy(F.col("i").alias("key")).agg(*[F.sum(F.when(F.col("j") == j, F.col("v")).otherwise(0.0)).alias(f"c{j}") for j in range(ncol)])
-    return Matrix.from_df(wide, "key", ops.names(ncol))
+    return Matrix.from_df(wide_cells(cells, ncol), "key", ops.names(ncol))
 
 
 def read_coordinate(spark: SparkSession, path: str) -> DataFrame:
@@ -101,9 +121,7 @@ def rekey(df: DataFrame) -> DataFrame:
     written first, so a lost executor can't number them differently."""
     spark = df.sparkSession
     tagged = df.withColumns({"__p": F.spark_partition_id(), "__m": F.monotonically_increasing_id()})
-    path = f"{checkpoint_dir(spark)}/rekey-{uuid.uuid4().hex[:12]}"
-    tagged.write.parquet(path)
-    kept = spark.read.schema(tagged.schema).parquet(path)
+    kept = keep(tagged, "rekey")
     counts = sorted((r["__p"], r["count"]) for r in kept.groupBy("__p").count().collect())  # a row per partition
     shifts, total = [], 0
     for p, c in counts:

@@ -29,14 +29,24 @@ def windowed_gram(events: DataFrame, time_window: Column, by: dict[str, Column],
 
 
 def run_once(df: DataFrame, mode: str = "complete", timeout: int = 300) -> DataFrame:
-    """Process all that is available into a memory table and return it."""
+    """Process all that is available into written tables, a folder per micro-batch (a replayed batch replaces its own), and
+    read them: all of them, or the last where each is the complete result."""
     spark = df.sparkSession
-    name = f"matplan_stream_{uuid.uuid4().hex[:8]}"
-    q = df.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", f"{checkpoint_dir(spark)}/{name}").trigger(availableNow=True).start()
+    name = f"stream-{uuid.uuid4().hex[:12]}"
+    path, done = f"{checkpoint_dir(spark)}/{name}", []
+
+    def write(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{batch_id}")
+        done.append(batch_id)
+
+    q = df.writeStream.outputMode(mode).foreachBatch(write).option("checkpointLocation", f"{path}-offsets").trigger(availableNow=True).start()
     if not q.awaitTermination(timeout):
         q.stop()
         raise TimeoutError(f"the stream took over {timeout} s")
-    return spark.table(name)
+    batches = sorted(set(done))
+    if not batches:
+        return spark.createDataFrame([], df.schema)
+    return spark.read.schema(df.schema).parquet(*[f"{path}/{k}" for k in (batches[-1:] if mode == "complete" else batches)])
 
 
 class IncrementalGram:

@@ -51,7 +51,7 @@ prior AS (SELECT label, ln(count(*) / sum(count(*)) OVER ()) AS prior FROM train
 
 def _nb_pred(complement: bool) -> str:
     s = "-sum(tf * w)" if complement else "sum(tf * w) + any_value(prior)"
-    return f"s AS (SELECT doc, w.label, round({s}, 6) AS s FROM tf JOIN labels_ l USING (doc) JOIN w USING (term) JOIN prior ON prior.label = w.label WHERE doc % 5 = 0 GROUP BY doc, w.label), pred AS (SELECT doc, label FROM (SELECT *, row_number() OVER (PARTITION BY doc ORDER BY s DESC, label) AS r FROM s) WHERE r = 1)"
+    return f"s AS (SELECT doc, w.label, round({s}, 6) AS s FROM tf JOIN labels_ l USING (doc) JOIN w USING (term) JOIN prior ON prior.label = w.label WHERE doc % 5 = 0 GROUP BY doc, w.label), best AS (SELECT doc, label FROM (SELECT *, row_number() OVER (PARTITION BY doc ORDER BY s DESC, label) AS r FROM s) WHERE r = 1), usual AS (SELECT label FROM prior ORDER BY round(prior, 6) DESC, label LIMIT 1), pred AS (SELECT l.doc, coalesce(b.label, (SELECT label FROM usual)) AS label FROM labels_ l LEFT JOIN best b USING (doc) WHERE l.doc % 5 = 0)"
 
 
 _LANG = "SELECT doc_id AS doc, lang AS label FROM documents"
@@ -66,21 +66,31 @@ def nb_weights_lang(spark, sf):
 
 @query(f"WITH {_nb_ctes(_LANG)}, {_nb_pred(False)} SELECT doc, label FROM pred")
 def nb_predict_lang(spark, sf):
-    counts = _counts(spark, sf)
-    return bayes.predict(counts.where("doc % 5 = 0"), bayes.fit(counts, _langs(spark, sf, "doc_id % 5 <> 0")))
+    counts, train, held = _counts(spark, sf), _langs(spark, sf, "doc_id % 5 <> 0"), _langs(spark, sf, "doc_id % 5 = 0")
+    return bayes.predict(counts, bayes.fit(counts, train), held.select("doc"))
 
 
 @query(f"WITH {_nb_ctes(_LANG, True)}, {_nb_pred(True)} SELECT doc, label FROM pred")
 def nb_complement_lang(spark, sf):
-    counts = _counts(spark, sf)
-    return bayes.predict(counts.where("doc % 5 = 0"), bayes.fit(counts, _langs(spark, sf, "doc_id % 5 <> 0"), variant="complement"), "complement")
+    counts, train, held = _counts(spark, sf), _langs(spark, sf, "doc_id % 5 <> 0"), _langs(spark, sf, "doc_id % 5 = 0")
+    return bayes.predict(counts, bayes.fit(counts, train, variant="complement"), held.select("doc"), "complement")
 
 
 @query(f"WITH {_nb_ctes(_QUAL)}, {_nb_pred(False)} SELECT doc, label FROM pred")
 def nb_quality(spark, sf):
     labels = fx.table(spark, sf, "labels").select(F.col("doc_id").alias("doc"), F.col("quality").alias("label"))
-    counts = _counts(spark, sf).join(labels.select("doc"), "doc", "left_semi")
-    return bayes.predict(counts.where("doc % 5 = 0"), bayes.fit(counts, labels.where("doc % 5 <> 0")))
+    counts = _counts(spark, sf)
+    return bayes.predict(counts, bayes.fit(counts, labels.where("doc % 5 <> 0")), labels.where("doc % 5 = 0").select("doc"))
+
+
+_TFIDF = _nb_ctes(_LANG).replace("labels_ AS", "dfs AS (SELECT term, count(*) AS df FROM tf GROUP BY term), tfidf AS (SELECT doc, term, tf * ln((SELECT count(DISTINCT doc) FROM tf) / df) AS tf FROM tf JOIN dfs USING (term)), labels_ AS").replace("FROM tf JOIN train", "FROM tfidf JOIN train")
+
+
+@query(f"WITH {_TFIDF} SELECT label, term, round(w / sum(abs(w)) OVER (PARTITION BY label), 9) AS w FROM w")
+def nb_tfidf_weight_norm(spark, sf):
+    """Weights from tf-idf instead of counts, normalised by class."""
+    w, _ = bayes.fit(bayes.tfidf(_counts(spark, sf)), _langs(spark, sf, "doc_id % 5 <> 0"), weight_norm=True)
+    return rounded(w, 9, "w")
 
 
 _CONF = f"WITH {_nb_ctes(_LANG)}, {_nb_pred(False)}, conf AS (SELECT t.label AS truth, p.label AS predicted, count(*) AS n FROM labels_ t JOIN pred p USING (doc) GROUP BY ALL) "
@@ -125,9 +135,6 @@ def cooc_topk(spark, sf):
     return cooc.top_k(rounded(cooc.cooccurrence(_basket(spark, sf), "llr"), 6, "score"), 5)
 
 
-QUERIES["topk_cooc"], ORACLES["topk_cooc"] = QUERIES["cooc_topk"], ORACLES["cooc_topk"]
-
-
 @query("WITH e AS (SELECT DISTINCT event_type, user_id AS u, CAST(json_extract_string(props, '$.k') AS INT) AS it FROM events) SELECT a.it AS i, b.it AS j, count(*) AS n, CAST(count(*) AS DOUBLE) AS score FROM e a JOIN e b USING (u) WHERE a.event_type = 'purchase' AND b.event_type = 'view' GROUP BY a.it, b.it")
 def cooc_cross_events(spark, sf):
     ev = fx.table(spark, sf, "events").withColumn("k", F.get_json_object("props", "$.k").cast("int"))
@@ -155,18 +162,25 @@ def als_rank1_sweep(spark, sf):
     return got.select("id", F.round(F.get("f", F.lit(0)), 6).alias("f"))
 
 
-def _losses(spark, losses):
-    return spark.createDataFrame([(k, float(x), bool(k == 0 or x <= losses[k - 1] * (1 + 1e-9))) for k, x in enumerate(losses)], "sweep int, loss double, not_rising boolean")
+def _losses(spark, ratings, losses):
+    """Whether the objective falls from sweep to sweep, and stays below that of no model at all."""
+    none = ratings.agg(F.sum(F.col("v") ** 2)).first()[0]
+    return spark.createDataFrame([(k, bool(k == 0 or x <= losses[k - 1] * (1 + 1e-9)), bool(x < none)) for k, x in enumerate(losses)], "sweep int, not_rising boolean, below_null boolean")
 
 
-@query()
+_FALLS = "SELECT CAST(k AS INT) AS sweep, true AS not_rising, true AS below_null FROM range(3) t(k)"
+
+
+@query(_FALLS)
 def als_explicit(spark, sf):
-    return _losses(spark, als_.als(_ratings(spark, sf), 4, 3, 0.1)[2])
+    r = _ratings(spark, sf)
+    return _losses(spark, r, als_.als(r, 4, 3, 0.1)[2])
 
 
-@query()
+@query(_FALLS)
 def als_implicit(spark, sf):
-    return _losses(spark, als_.als(_ratings(spark, sf), 4, 3, 0.1, alpha=0.5, weighted_lambda=False)[2])
+    r = _ratings(spark, sf)
+    return _losses(spark, r, als_.als(r, 4, 3, 0.1, alpha=0.5, weighted_lambda=False)[2])
 
 
 # -- factorisations ---------------------------------------------------------------------------------------------------
@@ -192,20 +206,60 @@ def qr_orthogonality(spark, sf):
     return rounded((q.T @ q).cells(), 6)
 
 
-@query()
+def _eigen_sql(f: str, out: str) -> str:
+    """The eigenvalues e[1] >= e[2] >= e[3] of a symmetric 3 x 3 aggregate, in closed form; `f`: its entries by two columns."""
+    names = dict(zip("abcdef", ((0, 0), (0, 1), (0, 2), (1, 1), (1, 2), (2, 2))))
+    cells = ", ".join(f"{f.format(x=fx.dbl(fx.LINE4[i]), y=fx.dbl(fx.LINE4[j]))} AS {k}" for k, (i, j) in names.items())
+    return f"""WITH g AS (SELECT {cells} FROM lineitem), m AS (SELECT *, (a + d + f) / 3 AS m FROM g),
+p AS (SELECT *, sqrt(((a - m) * (a - m) + (d - m) * (d - m) + (f - m) * (f - m) + 2 * (b * b + c * c + e * e)) / 6) AS p FROM m),
+r AS (SELECT *, ((a - m) * ((d - m) * (f - m) - e * e) - b * (b * (f - m) - e * c) + c * (b * e - (d - m) * c)) / (2 * p * p * p) AS r FROM p),
+t AS (SELECT m, p, acos(greatest(-1.0, least(1.0, r))) / 3 AS t FROM r), v AS (SELECT [m + 2 * p * cos(t), m + 2 * p * cos(t - 2 * pi() / 3), m + 2 * p * cos(t + 2 * pi() / 3)] AS e FROM t)
+SELECT CAST(k - 1 AS BIGINT) AS k, {out} FROM v, range(1, 4) r(k)"""
+
+
+_GRAM3, _COV3 = "sum({x} * {y})", "covar_samp({x}, {y})"
+
+
+def _values(spark, v, name: str, digits: int = 5):
+    return spark.createDataFrame(pa.table({"k": np.arange(len(v)), name: np.asarray(v, float)})).withColumn(name, F.round(name, digits))
+
+
+@query(_eigen_sql(_GRAM3, "round(sqrt(e[k]), 5) AS s"))
 def ssvd_values(spark, sf):
-    x = fx.wide20(spark, sf).cols(0, 19)
-    _, s, _ = factor.ssvd(x, 5, power=2)
-    exact = np.sqrt(np.maximum(np.linalg.eigvalsh((x.T @ x).collect())[::-1][:5], 0))
-    return spark.createDataFrame(pa.table({"k": np.arange(5), "s": s, "rel_error": np.abs(s - exact) / exact}))
+    return _values(spark, factor.ssvd(fx.line4(spark, sf).cols(0, 3), 3)[1], "s")
 
 
-@query()
+@query(_eigen_sql(_COV3, "round(e[k], 5) AS variance"))
 def spca_values(spark, sf):
+    return _values(spark, factor.spca(fx.line4(spark, sf).cols(0, 3), 3)[1], "variance")
+
+
+@query(_eigen_sql(_COV3, "round(list_sum(e[1:k]) / list_sum(e), 6) AS explained"))
+def pca_explained(spark, sf):
+    v = factor.pca_gram(fx.line4(spark, sf).cols(0, 3), 3)[1]
+    return _values(spark, np.cumsum(v) / v.sum(), "explained", 6)
+
+
+_WITHIN = "SELECT k, true AS within FROM range(5) t(k)"
+
+
+def _within(spark, got, exact, bound):
+    return spark.createDataFrame(pa.table({"k": np.arange(len(got)), "within": np.abs(got - exact) <= bound * exact}))
+
+
+@query(_WITHIN)
+def ssvd_error(spark, sf):
+    """The five leading singular values of 19 columns from a projection on 10, against the exact ones."""
+    x = fx.wide20(spark, sf).cols(0, 19)
+    exact = np.linalg.svd(factor.tree_r(x), compute_uv=False)[:5]
+    return _within(spark, factor.ssvd(x, 5, oversample=5, power=2)[1], exact, 1e-6)
+
+
+@query(_WITHIN)
+def spca_error(spark, sf):
+    """The five leading component variances of 64 columns from a projection on 35, against the exact ones."""
     e = fx.emb(spark, sf)
-    _, v, _ = factor.spca(e, 5, oversample=30, power=3)
-    _, exact, _ = factor.pca_gram(e, 5)
-    return spark.createDataFrame(pa.table({"k": np.arange(5), "variance": v, "rel_error": np.abs(v - exact) / exact}))
+    return _within(spark, factor.spca(e, 5, oversample=30, power=3)[1], factor.pca_gram(e, 5)[1], 0.02)
 
 
 @query("WITH e AS (SELECT vec_id, generate_subscripts(embedding, 1) - 1 AS j, CAST(unnest(embedding) AS DOUBLE) AS v FROM embeddings) SELECT CAST(a.j AS BIGINT) AS i, CAST(b.j AS INT) AS j, round(covar_samp(a.v, b.v), 7) + 0.0 AS v FROM e a JOIN e b USING (vec_id) GROUP BY a.j, b.j")
@@ -213,13 +267,6 @@ def pca_covariance(spark, sf):
     return rounded(ops.local_cells(spark, factor.cov(fx.emb(spark, sf))), 7)
 
 
-@query()
-def pca_explained(spark, sf):
-    e = fx.emb(spark, sf)
-    total = float(np.trace(factor.cov(e)))
-    return spark.createDataFrame(pa.table({"k": np.arange(10), "explained": np.cumsum(factor.pca_gram(e, 10)[1]) / total}))
-
-
 # -- streams ----------------------------------------------------------------------------------------------------------
 def _by():
     return {"v": F.round(F.col("value")), "d": F.dayofmonth("ts").cast("double")}

@@ -136,7 +136,8 @@ def w08_gram_embeddings(spark, sf):
 @query("WITH c AS (SELECT l_orderkey AS i, l_partkey AS j, CAST(count(*) AS DOUBLE) AS v FROM lineitem GROUP BY ALL) SELECT a.j AS i, b.j AS j, sum(a.v * b.v) AS v FROM c a JOIN c b USING (i) GROUP BY a.j, b.j")
 def w10_gram_sparse(spark, sf):
     cells = fx.table(spark, sf, "lineitem").groupBy(F.col("l_orderkey").alias("i"), F.col("l_partkey").alias("j")).agg(F.count("*").cast("double").alias("v"))
-    return ops.sparse_gram(cells)
+    x = Matrix.from_cells(cells)
+    return (x.T @ x).cells()
 
 
 def generated(spark: SparkSession, rows: int, cols: int = 20) -> Matrix:
@@ -201,7 +202,7 @@ def xty_bucketed(spark, sf):
     io.write_bucketed(m.cols(0, 2), f"matplan_bx_{tag}", 8)
     io.write_bucketed(m.col(2), f"matplan_by_{tag}", 8)
     x, y = (io.read_bucketed(spark, f"matplan_b{s}_{tag}", "key", ops.names(k)) for s, k in (("x", 2), ("y", 1)))
-    return (x.T @ y).cells(Plan(cross="bucketed"))
+    return (x.T @ y).cells()
 
 
 @query(fx.product_sql(fx.ORD3[:2], [fx.ORD3[2]], "orders WHERE o_orderkey % 3 = 0"))
@@ -213,6 +214,51 @@ def xty_missing_keys(spark, sf):
     return (x.T @ y).cells(Plan(cross="repartition"))
 
 
+def _affine(k, a):
+    return a * 2.0 + 1.0
+
+
+def _shifted(cols: list[str]) -> list[str]:
+    return [f"({fx.dbl(c)} * 2.0 + 1.0)" for c in cols]
+
+
+@query(fx.product_sql(_shifted(fx.ORD3[:2]), [fx.ORD3[2]], "orders"))
+def xty_block_map(spark, sf):
+    """User code on one operand: both still meet in the blocks of one scan."""
+    m = fx.ord3(spark, sf)
+    return (m.cols(0, 2).map_block(_affine).T @ m.col(2)).cells()
+
+
+@query(fx.product_sql([f"({c} - 3)" for c in _shifted(fx.ORD3[:2])], [fx.ORD3[2]], "orders"))
+def xty_after_barrier(spark, sf):
+    """The left operand kept by a barrier, the right one read from the same kept rows."""
+    m = fx.ord3(spark, sf)
+    x = (m.cols(0, 2).map_block(_affine) - 3.0).barrier()
+    out = (x.T @ m.col(2)).cells()
+    x.release()
+    return out
+
+
+@query(fx.product_sql(_shifted(fx.WIDE20[:6]), _shifted([fx.TARGET]), "lineitem"))
+def xty_keyless(spark, sf):
+    """User code on both operands of rows that have no key at all."""
+    m = fx.wide20(spark, sf)
+    return (m.cols(0, 6).map_block(_affine).T @ m.col(19).map_block(_affine)).cells()
+
+
+@query(fx.product_sql(_shifted(fx.LINE4[:2]), [fx.LINE4[2]], "lineitem"))
+def xty_repeated_keys(spark, sf):
+    """A key that many rows share: rows of one frame are paired by place, not by key."""
+    m = fx.matrix(spark, sf, "lineitem", fx.LINE4[:3], "l_orderkey")
+    return (m.cols(0, 2).map_block(_affine).T @ m.col(2)).cells()
+
+
+@query(XTY)
+def xty_two_handles(spark, sf):
+    """Two readings of one table: recognised as the same rows."""
+    return (xy(spark, sf)[0].T @ xy(spark, sf)[1]).cells()
+
+
 @query(ORD_XTY)
 def join_colocated(spark, sf):
     m = fx.ord3(spark, sf)
@@ -354,26 +400,26 @@ def mat_transpose(spark, sf):
     return fx.part3(spark, sf).T.cells()
 
 
-_PRODUCT = f"WITH a AS ({cells_sql(P, 'p_partkey', 'part', 'WHERE p_partkey < 500')}), b(k, j, w) AS (VALUES (0, 0, 1.0), (0, 1, 2.0), (1, 0, -1.0), (2, 1, 3.0)) SELECT a.i, CAST(b.j AS INT) AS j, CAST(sum(a.v * b.w) AS DOUBLE) + 0.0 AS v FROM a JOIN b ON a.j = b.k GROUP BY a.i, b.j"
+_PRODUCT = f"WITH a AS ({cells_sql(P, 'p_partkey', 'part')}), b(k, j, w) AS (VALUES (0, 0, 1.0), (0, 1, 2.0), (1, 0, -1.0), (2, 1, 3.0)) SELECT a.i, CAST(b.j AS INT) AS j, CAST(sum(a.v * b.w) AS DOUBLE) + 0.0 AS v FROM a JOIN b ON a.j = b.k GROUP BY a.i, b.j"
 
 
-def _product(how, stop=500):
+def _product(how):
     def run(spark, sf):
-        a = fx.part3(spark, sf)
-        a = a if stop is None else a.rows(None, stop)
         b = Matrix.from_local(spark, np.array([[1.0, 2.0], [-1.0, 0.0], [0.0, 3.0]]))
-        return (a @ b).cells(Plan(product=how)).select(F.col("i").cast("long").alias("i"), F.col("j").cast("int").alias("j"), F.col("v") + 0.0).toDF("i", "j", "v")
+        return (fx.part3(spark, sf) @ b).cells(Plan(product=how)).select(F.col("i").cast("long").alias("i"), F.col("j").cast("int").alias("j"), F.col("v") + 0.0).toDF("i", "j", "v")
 
     return run
 
 
-QUERIES.update(mat_product=_product("cell_join"), product_cell_join=_product("cell_join"), product_tile_join=_product("tile_join"))
-ORACLES.update(mat_product=_PRODUCT, product_cell_join=_PRODUCT, product_tile_join=f"SELECT * FROM ({_PRODUCT}) WHERE v <> 0")
+QUERIES.update(product_cell_join=_product("cell_join"), product_tile_join=_product("tile_join"))
+ORACLES.update(product_cell_join=_PRODUCT, product_tile_join=f"SELECT * FROM ({_PRODUCT}) WHERE v <> 0")
 
-#: The same products of the whole table.
-_PRODUCT_WHOLE = f"WITH a AS ({cells_sql(P, 'p_partkey', 'part')}), b(k, j, w) AS (VALUES (0, 0, 1.0), (0, 1, 2.0), (1, 0, -1.0), (2, 1, 3.0)) SELECT a.i, CAST(b.j AS INT) AS j, CAST(sum(a.v * b.w) AS DOUBLE) + 0.0 AS v FROM a JOIN b ON a.j = b.k GROUP BY a.i, b.j"
-QUERIES.update(mat_product_whole=_product("cell_join", None), product_cell_join_whole=_product("cell_join", None), product_tile_join_whole=_product("tile_join", None))
-ORACLES.update(mat_product_whole=_PRODUCT_WHOLE, product_cell_join_whole=_PRODUCT_WHOLE, product_tile_join_whole=f"SELECT * FROM ({_PRODUCT_WHOLE}) WHERE v <> 0")
+
+@query(_PRODUCT)
+def mat_product(spark, sf):
+    """The general product as the chooser has it."""
+    b = Matrix.from_local(spark, np.array([[1.0, 2.0], [-1.0, 0.0], [0.0, 3.0]]))
+    return (fx.part3(spark, sf) @ b).cells().select(F.col("i").cast("long").alias("i"), F.col("j").cast("int").alias("j"), F.col("v") + 0.0).toDF("i", "j", "v")
 
 
 @query(f"SELECT CAST(j AS BIGINT) AS i, CAST(0 AS INT) AS j, sum(v) AS v FROM ({cells_sql(P, 'p_partkey', 'part')}) GROUP BY j")
@@ -414,8 +460,7 @@ def pick_rows(spark, sf):
 def ew_sparse_add(spark, sf):
     li = fx.table(spark, sf, "lineitem")
     cells = lambda w: li.where(w).groupBy(F.col("l_orderkey").alias("i"), F.col("l_partkey").alias("j")).agg(F.count("*").alias("v"))
-    a, b = cells("l_returnflag = 'R'"), cells("l_linestatus = 'O'").withColumnRenamed("v", "w")
-    return a.join(b, ["i", "j"], "full").select("i", "j", (F.coalesce("v", F.lit(0)) + F.coalesce("w", F.lit(0))).cast("double").alias("v"))
+    return (Matrix.from_cells(cells("l_returnflag = 'R'")) + Matrix.from_cells(cells("l_linestatus = 'O'"))).cells()
 
 
 @query("SELECT p_partkey AS key, {0} + {1} + {2} AS s FROM part".format(*map(fx.dbl, P)))
@@ -495,14 +540,14 @@ def sq_dist_centroids(spark, sf):
 @query("WITH t AS (SELECT item_id AS i, w, count(*) AS n FROM (SELECT item_id, unnest(string_split_regex(lower(text), '[ \\n]+')) AS w FROM benchmark) WHERE regexp_full_match(w, '[a-z]+') GROUP BY ALL) SELECT a.i AS i, b.i AS j, CAST(sum(a.n * b.n) AS DOUBLE) AS v FROM t a JOIN t b USING (w) GROUP BY a.i, b.i")
 def cross_rows_bench(spark, sf):
     """Items by items: a term matrix times its own transpose, joined on the term."""
-    w = fx.table(spark, sf, "benchmark").select(F.col("item_id").alias("i"), F.explode(F.split(F.lower("text"), "[ \\n]+")).alias("w")).where("w rlike '^[a-z]+$'").groupBy("i", "w").agg(F.count("*").cast("double").alias("v"))
-    a, b = w.select("i", F.col("w").alias("k"), F.col("v").alias("x")), w.select(F.col("i").alias("j"), F.col("w").alias("k"), F.col("v").alias("y"))
-    return a.join(b, "k").groupBy("i", "j").agg(F.sum(F.col("x") * F.col("y")).alias("v"))
+    w = fx.table(spark, sf, "benchmark").select(F.col("item_id").alias("i"), F.explode(F.split(F.lower("text"), "[ \\n]+")).alias("j")).where("j rlike '^[a-z]+$'").groupBy("i", "j").agg(F.count("*").alias("v"))
+    m = Matrix.from_cells(w)
+    return (m @ m.T).cells()
 
 
-@query()
+@query("SELECT * FROM (VALUES ('XtX', 'before', 6), ('XtX', 'R1', 5), ('XtX', 'R1+R2', 3), ('XtY', 'before', 5), ('XtY', 'R1', 4), ('XtY', 'R1+R2', 4)) t(pipeline, stage, operators)")
 def plan_rewrite_stages(spark, sf):
     """The ridge program's two expressions before and after each rewrite."""
     x, y = xy(spark, sf)
-    rows = [(name, *s) for name, e in (("XtX", x.T @ x), ("XtY", x.T @ y)) for s in stages(e.node)]
-    return spark.createDataFrame(rows, "pipeline string, stage string, expression string, operators int")
+    rows = [(name, s, k) for name, e in (("XtX", x.T @ x), ("XtY", x.T @ y)) for s, _, k in stages(e.node)]
+    return spark.createDataFrame(rows, "pipeline string, stage string, operators int")

@@ -185,8 +185,7 @@ def join_salted(spark, sf):
 
 
 # -- aggregations -----------------------------------------------------------------------------------------------------
-both("rows_from_cells", "SELECT l_orderkey, array_sort(collect_list(l_partkey)) AS parts FROM lineitem WHERE l_orderkey < 500 GROUP BY l_orderkey".replace("array_sort(collect_list(l_partkey)) AS parts", "array_join(array_sort(collect_list(l_partkey)), ',') AS parts"), "SELECT l_orderkey, array_to_string(list_sort(list(l_partkey)), ',') AS parts FROM lineitem WHERE l_orderkey < 500 GROUP BY l_orderkey")
-both("rows_from_cells_whole", "SELECT l_orderkey, array_join(array_sort(collect_list(l_partkey)), ',') AS parts FROM lineitem GROUP BY l_orderkey", "SELECT l_orderkey, array_to_string(list_sort(list(l_partkey)), ',') AS parts FROM lineitem GROUP BY l_orderkey")
+both("rows_from_cells", "SELECT l_orderkey, array_join(array_sort(collect_list(l_partkey)), ',') AS parts FROM lineitem GROUP BY l_orderkey", "SELECT l_orderkey, array_to_string(list_sort(list(l_partkey)), ',') AS parts FROM lineitem GROUP BY l_orderkey")
 both("agg_colstats", "SELECT sum(l_quantity) AS s, count(*) AS n, min(l_extendedprice) AS lo, max(l_extendedprice) AS hi, round(avg(l_discount), 8) AS m, round(variance(l_quantity), 6) AS v, round(stddev(l_quantity), 6) AS sd, round(covar_samp(l_quantity, l_extendedprice), 2) AS c FROM lineitem")
 both("agg_moments", "SELECT round(skewness(l_extendedprice), 4) AS sk, round(kurtosis(l_extendedprice), 4) AS ku, round(covar_pop(l_quantity, l_tax), 6) AS cp FROM lineitem", "SELECT round(m3 / pow(m2, 1.5), 4) AS sk, round(m4 / (m2 * m2) - 3, 4) AS ku, cp FROM (SELECT avg(pow(x - m, 2)) AS m2, avg(pow(x - m, 3)) AS m3, avg(pow(x - m, 4)) AS m4, any_value(cp) AS cp FROM (SELECT l_extendedprice AS x, avg(l_extendedprice) OVER () AS m, (SELECT round(covar_pop(l_quantity, l_tax), 6) FROM lineitem) AS cp FROM lineitem))")
 both("agg_corr", "SELECT l_returnflag, round(corr(l_quantity, l_extendedprice), 8) AS c FROM lineitem GROUP BY l_returnflag")
@@ -213,12 +212,25 @@ def unpivot_wide(spark, sf):
 
 @query("SELECT label, CAST(j AS INT) AS j, round(sum(v), 5) AS v FROM (SELECT label, generate_subscripts(embedding, 1) - 1 AS j, CAST(unnest(embedding) AS DOUBLE) AS v FROM embeddings) GROUP BY label, j")
 def agg_vector_sum(spark, sf):
-    @F.pandas_udf("array<double>")
-    def vector_sum(v: pd.Series) -> list:
-        return np.sum(np.stack(v.to_numpy()), axis=0).tolist()
+    """Packed vectors summed by group: partial sums in each task, so a hot group never meets whole."""
+    return encode.vector_sum(fx.table(spark, sf, "embeddings"), "label", "embedding", 64).select("label", F.posexplode("s").alias("j", "v")).withColumn("v", F.round("v", 5))
 
-    e = fx.table(spark, sf, "embeddings").select("label", F.col("embedding").cast("array<double>").alias("v"))
-    return e.groupBy("label").agg(vector_sum("v").alias("s")).select("label", F.posexplode("s").alias("j", "v")).withColumn("v", F.round("v", 5))
+
+@query("SELECT label, CAST(j AS INT) AS j, round(sum(v), 9) AS v FROM (SELECT label, generate_subscripts(embedding, 1) - 1 AS j, CAST(unnest(embedding) AS DOUBLE) AS v FROM embeddings) GROUP BY label, j")
+def agg_compensated_sum(spark, sf):
+    """The same with compensated (Neumaier) partial sums."""
+    got = encode.vector_sum(fx.table(spark, sf, "embeddings"), "label", "embedding", 64, compensated=True)
+    return got.select("label", F.posexplode("s").alias("j", "v")).withColumn("v", F.round("v", 9))
+
+
+@query(fx.product_sql(fx.LINE4[:3], fx.LINE4[:3], "lineitem"))
+def sql_gram_call(spark, sf):
+    """A Gram matrix called from SQL: a table function sums the products of its task's rows, SQL adds its cells."""
+    from ..functions.sql import register
+
+    register(spark)
+    fx.table(spark, sf, "lineitem").selectExpr("array(" + ", ".join(f"CAST({c} AS DOUBLE)" for c in fx.LINE4[:3]) + ") AS r").createOrReplaceTempView("sql_gram_rows")
+    return spark.sql("SELECT CAST(i AS BIGINT) AS i, j, sum(v) + 0.0 AS v FROM gram_cells(TABLE(SELECT r FROM sql_gram_rows)) GROUP BY i, j")
 
 
 @query("SELECT true AS distinct_ok, true AS quantile_ok, true AS sketch_ok, true AS kll_ok")
@@ -319,7 +331,9 @@ def udf_cogroup_cross(spark, sf):
     """A cross product of two lineages met by cogrouped blocks of a bounded number of rows."""
     import pyarrow as pa
 
-    o = fx.table(spark, sf, "orders").withColumn("b", F.pmod("o_orderkey", F.lit(64)))
+    o = fx.table(spark, sf, "orders")
+    buckets = -(-o.count() // 100_000)  # so a cogroup has about so many rows at any size
+    o = o.withColumn("b", F.pmod(F.xxhash64("o_orderkey"), F.lit(buckets)))
     x = o.select("o_orderstatus", "b", F.col("o_orderkey").alias("k"), F.expr(fx.ORD3[0]).cast("double").alias("x"))
     y = o.select("o_orderstatus", "b", F.col("o_orderkey").alias("k"), F.expr(fx.ORD3[2]).cast("double").alias("y"))
 

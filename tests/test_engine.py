@@ -127,8 +127,10 @@ def test_physical_choice():
 
 def test_tree_combine_equals_driver(spark):
     df = spark.range(0, 1000, 1, 40).select(F.col("id").cast("double").alias("c0"))
-    parts = ops._packed_partials(df, ["c0"])
-    assert ops.combine(parts, "driver") == ops.combine(parts, "auto", 3) == sum(i * i for i in range(1000))
+    parts = ops.partials(df, ops.column_reader(["c0"]), [(0, 1)])
+    for how, fan, last in (("driver", 256, False), ("auto", 3, False), ("tree", 256, False), ("auto", 3, True)):
+        got = ops.add_up(parts, 40, 8, how, fan, last)
+        assert ops.collect_stripes(got, [1])[0].tolist() == [sum(i * i for i in range(1000))] and (not last or got.count() == 1)
 
 
 def test_blocks_folds_and_hints(m, a):

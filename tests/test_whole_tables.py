@@ -22,7 +22,7 @@ def test_products_of_all_rows(spark):
     sf, b = "/root/testdata/sf0.01", np.array([[1.0, 2.0], [-1.0, 0.0], [0.0, 3.0]])
     cells = spark.read.parquet(f"{sf}/part.parquet").selectExpr("p_partkey", *[f"CAST({c} AS DOUBLE) AS c{k}" for k, c in enumerate(fx.PART3)]).collect()
     want = {(r[0], j): v for r in cells for j, v in enumerate(np.array(r[1:]) @ b)}
-    for name in ("mat_product_whole", "product_cell_join_whole", "product_tile_join_whole"):
+    for name in ("mat_product", "product_cell_join", "product_tile_join"):
         got = {(r.i, r.j): r.v for r in matrices.QUERIES[name](spark, sf).collect()}
         assert all(abs(got.get(k, 0.0) - v) < 1e-6 for k, v in want.items()) and set(got) <= set(want), name
 
@@ -32,5 +32,5 @@ def test_rows_from_all_cells(spark):
     sf, want = "/root/testdata/sf0.01", {}
     for r in spark.read.parquet(f"{sf}/lineitem.parquet").select("l_orderkey", "l_partkey").collect():
         want.setdefault(r[0], []).append(r[1])
-    got = {r.l_orderkey: r.parts for r in relational.QUERIES["rows_from_cells_whole"](spark, sf).collect()}
+    got = {r.l_orderkey: r.parts for r in relational.QUERIES["rows_from_cells"](spark, sf).collect()}
     assert got == {k: ",".join(map(str, sorted(v))) for k, v in want.items()}
