@@ -15,7 +15,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import materialize, text_or_empty
 
 SIZE_OVERHEAD = 16
 DRAW_HEX = 13  # hexadecimal digits of MD5 in a draw: 52 bits
@@ -93,40 +93,50 @@ def assign(df: DataFrame, key: str, tree: Node, out: str) -> DataFrame:
     return df.withColumn(out, F.element_at(leaf, at).cast("int")).drop(*[f"__{out}_{level}" for level in ("region", "rack", "leaf")])
 
 
-def shard_documents(docs: DataFrame, n_shards: int = 40, id_col: str = "doc_id", text_col: str = "text", subdivisions: int = 64) -> DataFrame:
-    """doc_id, size, text_crc32, law, shard, slot, grown_shard for every row.
+PART_ROWS = 200_000  # rows numbered by one task
+RUN = 4096  # equal rows numbered at once
 
-    Law `key`: the id and the number of shards decide. Size is UTF-8 bytes (null text: 0) plus 16. `slot` numbers a
-    shard's rows from 0 without gaps: rows are split by hash into `subdivisions` parts of a shard, numbered there by
-    id (then text checksum), and shifted by the counts of the parts before, so no task holds a whole shard.
-    Null ids all take the shard of the key "null"; repeated ids share a shard and take slots of their own."""
-    tree = uniform_tree(n_shards)
-    key = F.coalesce(F.col("doc_id").cast("string"), F.lit("null"))
 
-    def keyed(df: DataFrame) -> DataFrame:
-        df = df.withColumn("__key", key)
-        df = assign(df, "__key", tree, "shard")
-        part = F.conv(F.substring(F.md5(F.concat(F.lit("part/"), F.col("__key"))), 1, 7), 16, 10).cast("long") % subdivisions
-        return df.withColumn("__part", part.cast("int"))
+def _parts(n_shards: int) -> str:
+    """SQL: parts of a shard, by the number of rows."""
+    return f"greatest(64, ceil(count(*) / {float(n_shards * PART_ROWS)}))"
 
-    from pyspark.sql import Window
 
-    ids = docs.select(F.col(id_col).alias("doc_id"))
-    counts = keyed(ids).groupBy("shard", "__part").count()
-    # One row per part: shards x subdivisions, whatever the data; this window never sees documents.
-    before = Window.partitionBy("shard").orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)
-    shift = counts.select("shard", "__part", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("__shift"))
+def shard_documents(docs: DataFrame, n_shards: int = 40, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, size, text_crc32, law, shard, slot, grown_shard for every row.
 
+    Law `key`: the id and the number of shards decide. Size is UTF-8 bytes (null text: 0) plus 16. `slot` numbers a
+    shard's rows from 0 without gaps: by parts (hashes of id, checksum and size; their number grows with the table), in
+    a part by id, checksum and size. Rows that agree in all of these are one row with a count until they are numbered, and
+    their numbers are laid out in runs over tasks; so neither a hot id nor a hot row meets in one task. Null ids all take
+    the shard of the key "null"; an empty table gives an empty one; other columns are left out."""
+    from pyspark.sql import Window
+
+    tree = uniform_tree(n_shards)
     t = text_or_empty(text_col)
     rows = docs.select(F.col(id_col).alias("doc_id"), (F.octet_length(t) + SIZE_OVERHEAD).cast("long").alias("size"), F.crc32(t.cast("binary")).alias("text_crc32"))
-    rows = assign(keyed(rows), "__key", grow(tree, n_shards), "grown_shard")
-    inside = Window.partitionBy("shard", "__part").orderBy("doc_id", "text_crc32", "size")
-    rows = rows.withColumn("__n", F.row_number().over(inside) - 1)
-    rows = rows.join(F.broadcast(shift), ["shard", "__part"])
-    return rows.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", (F.col("__n") + F.col("__shift")).cast("long").alias("slot"), "grown_shard")
-
-
-def oracle(n_shards: int = 40, subdivisions: int = 64) -> str:
+    rows = materialize(rows.groupBy("doc_id", "size", "text_crc32").agg(F.count("*").alias("c")), "distinct-rows")
+    parts = int(rows.selectExpr(_parts(n_shards).replace("count(*)", "coalesce(sum(c), 0)")).first()[0])
+
+    rows = rows.withColumn("__key", F.coalesce(F.col("doc_id").cast("string"), F.lit("null")))
+    part = F.conv(F.substring(F.md5(F.concat_ws("/", F.lit("part"), "__key", "text_crc32", "size")), 1, 10), 16, 10).cast("long") % parts
+    rows = assign(assign(rows, "__key", tree, "shard"), "__key", grow(tree, n_shards), "grown_shard").withColumn("__part", part)
+    counts = rows.groupBy("shard", "__part").agg(F.sum("c").alias("c"))
+    before = Window.partitionBy("shard").orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)  # a row per part
+    shift = counts.select("shard", "__part", F.coalesce(F.sum("c").over(before), F.lit(0)).alias("__shift"))
+    inside = Window.partitionBy("shard", "__part").orderBy("doc_id", "text_crc32", "size").rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.withColumn("__n", F.coalesce(F.sum("c").over(inside), F.lit(0)))
+    rows = rows.join(F.broadcast(shift) if parts * n_shards <= 500_000 else shift, ["shard", "__part"])
+    rows = rows.withColumn("__first", F.col("__n") + F.col("__shift"))
+
+    last = F.col("__first") + F.col("c") - 1
+    few = rows.where(F.col("c") <= RUN).withColumn("slot", F.explode(F.sequence("__first", last)))
+    runs = rows.where(F.col("c") > RUN).withColumn("__run", F.explode(F.sequence("__first", last, F.lit(RUN).cast("long")))).repartition("shard", "__run")
+    many = runs.withColumn("slot", F.explode(F.sequence("__run", F.least(F.col("__run") + RUN - 1, last)))).drop("__run")
+    return few.unionByName(many).select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", F.col("slot").cast("long").alias("slot"), "grown_shard")
+
+
+def oracle(n_shards: int = 40) -> str:
     """DuckDB SQL of `shard_documents`: the tree as a table of nodes, one arg-min per level, CRC-32 as a fold over bytes."""
     nodes = []
 
@@ -159,8 +169,8 @@ sums AS (SELECT rid, doc_id, k, length(h) // 2 + {SIZE_OVERHEAD} AS size,
     lambda a, b: xor(a >> 8, t[xor(a & 255, b) + 1])), 4294967295) AS text_crc32
   FROM hexed, crc),
 {descend("old", False)}, {descend("new", True)},
-placed AS (SELECT s.*, o.shard, g.shard AS grown_shard, CAST('0x' || substr(md5('part/' || s.k), 1, 7) AS BIGINT) % {subdivisions} AS part
+placed AS (SELECT s.*, o.shard, g.shard AS grown_shard, CAST('0x' || substr(md5('part/' || s.k || '/' || s.text_crc32 || '/' || s.size), 1, 10) AS BIGINT) % (SELECT CAST({_parts(n_shards)} AS BIGINT) FROM documents) AS part
   FROM sums s JOIN old_leaf a ON a.k = s.k JOIN nodes o ON o.child = a.at JOIN new_leaf b ON b.k = s.k JOIN nodes g ON g.child = b.at)
 SELECT doc_id, CAST(size AS BIGINT) AS size, CAST(text_crc32 AS BIGINT) AS text_crc32, 'key' AS law, CAST(shard AS INT) AS shard,
-  row_number() OVER (PARTITION BY shard ORDER BY part, doc_id, text_crc32, size) - 1 AS slot, CAST(grown_shard AS INT) AS grown_shard
+  row_number() OVER (PARTITION BY shard ORDER BY part, doc_id NULLS FIRST, text_crc32, size) - 1 AS slot, CAST(grown_shard AS INT) AS grown_shard
 FROM placed"""
