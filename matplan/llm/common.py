@@ -13,9 +13,11 @@ SPACES = r"[\x20\x09-\x0D]+"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: `spark.checkpoint.dir`, or a folder of our own where it is unset (local tests)."""
+    """The folder all executors share: `spark.checkpoint.dir`, or in local mode a folder of our own where it is unset."""
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir is not set: a cluster needs a folder that all its machines share")
         found = getattr(spark, "_matplan_shared", None) or "file://" + tempfile.mkdtemp(prefix="matplan-")
         spark._matplan_shared = found
     return found.rstrip("/")
@@ -48,6 +50,19 @@ def broadcast_if_small(df: DataFrame, max_rows: int) -> DataFrame:
     return F.broadcast(df) if df.count() <= max_rows else df
 
 
+def join_spread(rows: DataFrame, side: DataFrame, key: str, size: str, hot: int = 1_000_000) -> DataFrame:
+    """`rows` joined with the row of `side` that their key has; `size` (dropped) is how many rows have it.
+
+    Keys of over `hot` rows are answered by a broadcast (there are at most rows / hot of them), so no task meets all the
+    rows of one. Both sides should be written tables."""
+    heavy = side.where(F.col(size) > hot).drop(size)
+    if not heavy.limit(1).count():
+        return rows.join(side.drop(size), key)
+    heavy = broadcast_if_small(heavy, 500_000)
+    light = rows.join(broadcast_if_small(heavy.select(key), 500_000), key, "left_anti").join(side.where(F.col(size) <= hot).drop(size), key)
+    return rows.join(heavy, key).unionByName(light)
+
+
 def text_or_empty(c: Column | str) -> Column:
     return F.coalesce(F.col(c) if isinstance(c, str) else c, F.lit(""))
 

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import keep_least, materialize, text_or_empty
+from .common import join_spread, keep_least, materialize, text_or_empty
 
 RADIUS, SHINGLE, SEED = 3, 3, 42
 BLOCKS, FINE = 6, 12
@@ -154,40 +154,48 @@ def links(fps: DataFrame, radius: int = RADIUS, blocks: int = BLOCKS, fine: int
     return out.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def components(edges: DataFrame, rounds: int = 100) -> DataFrame:
-    """(node, root) of every node of `edges` (a, b); root is the least node of its component.
+def components(edges: DataFrame, rounds: int = 100, hot: int = 1_000_000) -> DataFrame:
+    """(node, root) of the nodes of `edges` (a, b) that are not themselves the least of their component, which is the root.
 
-    Alternates large-star and small-star steps on written tables until the set of edges stays the same."""
+    Alternates large-star and small-star steps on written tables until the set of edges stays the same; fails if it still
+    changes after `rounds`. A node of over `hot` edges is spread over tasks. No edges: no rows."""
     edges = materialize(edges.select("a", "b").where("a <> b").distinct(), "edges")
-    state = None
+    state, n = None, edges.count()
+
+    def joined(rows: DataFrame, by: DataFrame) -> DataFrame:
+        if 2 * n <= hot:  # no node can have so many
+            return rows.join(by.drop("k"), "a")
+        return join_spread(materialize(rows, "star-rows"), materialize(by, "star-least"), "a", "k", hot)
+
     for _ in range(rounds):
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
-        large = both.join(least, "a").where("b > a").select(F.col("b").alias("x"), F.col("m").alias("y"))
+        least = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"), F.count("*").alias("k"))
+        large = joined(both, least).where("b > a").select(F.col("b").alias("x"), F.col("m").alias("y"))
         large = large.where("x <> y").select(F.greatest("x", "y").alias("a"), F.least("x", "y").alias("b")).distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a")
+        low = large.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("k"))
+        small = joined(large, low)
         small = small.select(F.col("b").alias("x"), F.col("m").alias("y")).unionByName(low.select(F.col("a").alias("x"), F.col("m").alias("y")))
         edges = materialize(small.where("x <> y").select(F.col("x").alias("a"), F.col("y").alias("b")).distinct(), "edges")
         now = edges.agg(F.count("*"), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.lit(0))).first()
         if now == state:
-            break
-        state = now
-    return edges.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("root"))
+            return edges.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("root"))
+        state, n = now, now[0]
+    raise RuntimeError(f"components still change after {rounds} rounds")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = RADIUS, shingle: int = SHINGLE) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = RADIUS, shingle: int = SHINGLE, hot: int = 1_000_000) -> DataFrame:
     """doc_id, fp (signed long), component_id for every row.
 
     Null and empty texts have fingerprint zero and link like any other. `component_id` is the least id reachable (null
-    ids have none to give). Repeated rows share a fingerprint and so a component."""
+    ids have none to give). Repeated rows share a fingerprint and so a component. A fingerprint of over `hot` rows gets its
+    component by a broadcast, so its rows stay where they are. An empty table gives an empty one."""
     rows = materialize(fingerprints(docs, {"doc_id": F.col(id_col)}, text_col, shingle), "fingerprints")
-    fps = materialize(rows.groupBy("fp").agg(F.min("doc_id").alias("first")), "distinct-fps")
-    roots = components(links(fps.select("fp"), radius))
+    fps = materialize(rows.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count("*").alias("n")), "distinct-fps")
+    roots = components(links(fps.select("fp"), radius), hot=hot)
     named = fps.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     of_root = named.groupBy("root").agg(F.min("first").alias("component_id"))
-    of_fp = named.select("fp", "root").join(of_root, "root").select("fp", "component_id")
-    return rows.join(of_fp, "fp").select("doc_id", "fp", "component_id")
+    of_fp = materialize(named.select("fp", "root", "n").join(of_root, "root").select("fp", "component_id", "n"), "fp-components")
+    return join_spread(rows, of_fp, "fp", "n", hot).select("doc_id", "fp", "component_id")
 
 
 def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = RADIUS, shingle: int = SHINGLE) -> DataFrame:
