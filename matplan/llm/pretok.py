@@ -10,6 +10,8 @@ from __future__ import annotations
 import os
 import re
 
+import numpy as np
+
 _LATIN = "A-Za-zÀ-ÖØ-öø-ÿ"
 _PUNCT = r".,!?;:#$%&*|"
 _LETTERS = rf"[{_LATIN}]+(?=[\x00-@\[-`{{-\x7f]|\Z)"
@@ -53,22 +55,40 @@ def default_path(name: str) -> str:
 
 
 class UnitCache:
-    """What `encode` gives for each distinct unit, with a bounded number of entries."""
+    """The bytes of the ids of each distinct unit, with a bounded number of entries.
+
+    Units are encoded many at a time, between line feeds: a line feed is a pre-token of its own, so what stands between two
+    is encoded as if alone. Units of white space, and lots whose line feeds don't come out as expected, go one by one."""
 
-    def __init__(self, tokenizer, value, bound: int = 400_000):
-        self.tokenizer, self.value, self.bound, self.known = tokenizer, value, bound, {}
+    def __init__(self, tokenizer, bound: int = 400_000):
+        self.tokenizer, self.bound, self.known = tokenizer, bound, {}
+        self.kind = np.dtype(f"<u{id_width(tokenizer)}")
+        feed = tokenizer.encode("\n", add_special_tokens=False).ids
+        self.feed = feed[0] if len(feed) == 1 else None
+
+    def whole(self, text: str) -> bytes:
+        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
 
     def fill(self, units: set[str]) -> None:
         if len(self.known) + len(units) > self.bound:
             self.known.clear()
         missing = [u for u in units if u not in self.known]
-        for i in range(0, len(missing), 4096):
-            part = missing[i : i + 4096]
-            for u, e in zip(part, self.tokenizer.encode_batch(part, add_special_tokens=False)):
-                self.known[u] = self.value(e)
-
-    def whole(self, text: str):
-        return self.value(self.tokenizer.encode(text, add_special_tokens=False))
+        plain = [u for u in missing if "\n" not in u and not u.isspace()]
+        for u in set(missing).difference(plain):
+            self.known[u] = self.whole(u)
+        for i in range(0, len(plain), 4096):
+            self._lot(plain[i : i + 4096])
+
+    def _lot(self, units: list[str]) -> None:
+        ids = np.asarray(self.tokenizer.encode("\n".join(units), add_special_tokens=False).ids, self.kind)
+        cuts = np.flatnonzero(ids == self.feed) if self.feed is not None else ids[:0]
+        if len(cuts) != len(units) - 1:
+            self.known.update((u, self.whole(u)) for u in units)
+            return
+        blob, w = ids.tobytes(), self.kind.itemsize
+        starts, ends = [0, *(cuts + 1).tolist()], [*cuts.tolist(), len(ids)]
+        for u, a, b in zip(units, starts, ends):
+            self.known[u] = blob[a * w : b * w]
 
 
 _KEPT: dict = {}
@@ -85,11 +105,3 @@ def kept(path: str, make):
 
 def id_width(tokenizer) -> int:
     return 2 if tokenizer.get_vocab_size() <= 1 << 16 else 4
-
-
-def id_bytes(tokenizer) -> UnitCache:
-    """Units to the little-endian bytes of their ids."""
-    import numpy as np
-
-    kind = f"<u{id_width(tokenizer)}"
-    return UnitCache(tokenizer, lambda e: np.asarray(e.ids, kind).tobytes())

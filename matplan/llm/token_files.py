@@ -181,7 +181,7 @@ def write_token_files(docs: DataFrame, tokenizer: str, out: str, id_col: str = "
     rows = rows.withColumn("tie", F.xxhash64("text")).repartitionByRange(n, F.col("doc_id").asc_nulls_first(), "tie").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "tie").drop("tie")
 
     def write(batches):
-        tok, cache = pretok.kept(tokenizer, pretok.id_bytes)
+        tok, cache = pretok.kept(tokenizer, pretok.UnitCache)
         width = pretok.id_width(tok)
         end, part, seq, held = end_id.to_bytes(width, "little"), TaskContext.get().partitionId(), 0, None
         rows = []
@@ -222,20 +222,26 @@ def write_token_files(docs: DataFrame, tokenizer: str, out: str, id_col: str = "
 
 
 def read_token_files(manifest: DataFrame) -> DataFrame:
-    """doc_id, start, n_tokens, ids_crc32 of every document, from the files of a manifest."""
+    """doc_id, start, n_tokens, ids_crc32 of every document, from the files of a manifest, a bounded piece of one at a time."""
     order = Window.orderBy("part", "seq").rowsBetween(Window.unboundedPreceding, -1)  # a row per file, never documents
     at = manifest.withColumn("before", F.coalesce(F.sum("ids").over(order), F.lit(0)))
     n = manifest.count()
     spread = at.repartition(max(1, min(n, 10_000)), "part", "seq") if n else at
 
+    def rows(got):
+        return pa.RecordBatch.from_pydict({k: pa.array([x[j] for x in got], pa.int64()) for j, k in enumerate(("doc_id", "start", "n_tokens", "ids_crc32"))})
+
     def read(batches):
+        got = []
         for batch in batches:
             for r in batch.to_pylist():
                 with files.open_read(r["path"]) as f:
-                    got = [(d, r["before"] + s, len(ids), zlib.crc32(ids.astype("<u4").tobytes())) for d, s, ids in FileReader(f).documents()]
-                for i in range(0, len(got), 50_000):
-                    part = got[i : i + 50_000]
-                    yield pa.RecordBatch.from_pydict({k: pa.array([x[j] for x in part], pa.int64()) for j, k in enumerate(("doc_id", "start", "n_tokens", "ids_crc32"))})
+                    for d, s, ids in FileReader(f).documents():
+                        got.append((d, r["before"] + s, len(ids), zlib.crc32(ids if ids.dtype == np.uint32 else ids.astype("<u4"))))
+                        if len(got) == 50_000:
+                            yield rows(got)
+                            got = []
+        yield rows(got)
 
     return spread.mapInArrow(read, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
