@@ -4,7 +4,8 @@ Each document gets plain counts (words, symbols, repeated lines, words in repeat
 go into quantile sketches per language and source: counts of logarithmic buckets, so a sketch is exact to a relative
 error, merges by addition, and does not depend on the order or place of rows. A document is rejected when a ratio lies
 beyond its group's fence, upper quartile plus `reach` times the larger of the quartile distance and a least width.
-Groups of few documents take the merged sketch of their language, then that of all.
+A group's fence is blended with that of its language, and this with that of all, by numbers of documents, so that it moves
+without a jump as a table grows.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
 RATIOS = {"symbols": 0.03, "dup_lines": 0.15, "repeated": 0.05, "word_length": 1.5, "upper": 0.2, "repetition": 0.15}
 REACH = 3.0
 GAMMA, SHIFT = 1.02, 0.001  # bucket growth; added to ratios so that zero has a bucket
-LEAST_ROWS = 200
+WEIGHT = 200.0  # documents that the wider fence counts for
 
 
 def count_text(text: str) -> tuple[int, ...]:
@@ -116,17 +117,18 @@ def fences(sketch: DataFrame, by: list[str], reach: float) -> DataFrame:
     return q.groupBy(*by).agg(F.max("rows").alias("rows"), *[F.max(F.when(F.col("ratio") == k, F.col("fence"))).alias(f"f_{k}") for k in RATIOS])
 
 
-def thresholds(counted: DataFrame, lang: str = "lang", source: str = "source", reach: float = REACH, least_rows: int = LEAST_ROWS) -> DataFrame:
-    """l, s and the fences that hold for each (language, source), written to shared storage."""
-    # A null language or source is a group of its own, told from the empty string by a mark.
+def thresholds(counted: DataFrame, lang: str = "lang", source: str = "source", reach: float = REACH, weight: float = WEIGHT) -> DataFrame:
+    """l, s and the fences that hold for each (language, source), written to shared storage. A null language or source is a
+    group of its own, told from the empty string by a mark."""
     mark = lambda c: F.concat(F.when(F.col(c).isNull(), F.lit("0")).otherwise(F.lit("1")), F.coalesce(F.col(c).cast("string"), F.lit("")))
     one = materialize(sketches(counted.withColumns({"l": mark(lang), "s": mark(source)}), ["l", "s"]), "sketches")
     fine = fences(one, ["l", "s"], reach)
     mid = fences(merge(one, ["l"]), ["l"], reach)
     top = fences(merge(one, []), [], reach)
-    out = fine.alias("a").join(mid.alias("b"), F.col("a.l") == F.col("b.l"), "left").crossJoin(F.broadcast(top).alias("c"))  # one row
-    pick = lambda k: F.when(F.col("a.rows") >= least_rows, F.col(f"a.{k}")).when(F.col("b.rows") >= least_rows, F.col(f"b.{k}")).otherwise(F.col(f"c.{k}")).alias(k)
-    return materialize(out.select("a.l", "a.s", *[pick(f"f_{k}") for k in RATIOS]), "thresholds")
+    out = fine.alias("a").join(mid.alias("b"), F.col("a.l") == F.col("b.l")).crossJoin(F.broadcast(top).alias("c"))  # one row
+    blend = lambda own, rows, wider: (rows * own + weight * wider) / (rows + weight)
+    fence = lambda k: blend(F.col(f"a.{k}"), F.col("a.rows"), blend(F.col(f"b.{k}"), F.col("b.rows"), F.col(f"c.{k}")))
+    return materialize(out.select("a.l", "a.s", *[fence(f"f_{k}").alias(f"f_{k}") for k in RATIOS]), "thresholds")
 
 
 def judge(counted: DataFrame, limits: DataFrame, lang: str = "lang", source: str = "source") -> DataFrame:
@@ -144,13 +146,15 @@ def judge(counted: DataFrame, limits: DataFrame, lang: str = "lang", source: str
 
 
 def assess(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang: str = "lang", source: str = "source", **opts) -> DataFrame:
-    """doc_id, the counts, base_failed and kept for every row."""
+    """doc_id, the counts, base_failed and kept for every row. Null and empty texts have no words and so fail the base; they
+    take no part in the sketches. Repeated rows each count; other columns are left out; an empty table gives an empty one."""
     counted = materialize(with_counts(docs, [F.col(id_col).alias("doc_id"), F.col(lang).alias("lang"), F.col(source).alias("source")], text_col), "counts")
     return judge(counted, thresholds(counted, **opts))
 
 
 def filter_documents(docs: DataFrame, text_col: str = "text", lang: str = "lang", source: str = "source", **opts) -> DataFrame:
-    """Rows of `docs` that pass. Counts are taken anew in the second pass: cheaper than a join that moves the texts."""
+    """Rows of `docs` that pass, with all their columns, whatever they are called; repeated rows pass or fail alike. Counts
+    are taken anew in the second pass: cheaper than a join that moves the texts."""
     names = docs.columns
     slim = docs.select(F.col(lang).alias("lang"), F.col(source).alias("source"), F.col(text_col).alias("text"))
     limits = thresholds(with_counts(slim, ["lang", "source"]), **opts)
