@@ -125,26 +125,36 @@ def fold(id_col: str | Column) -> Column:
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "quality", id_col: str = "doc_id", text_col: str = "text", max_train: int = MAX_TRAIN, bits: int = BITS) -> Model:
-    """Fit on labelled rows outside the held-out fold. Rows with null id or label are left out."""
+    """Fit on labelled rows outside the held-out fold. Rows with null id or label are left out. One row per id takes part,
+    however often it is repeated: that of the least label (of repeated labels), then the least text hash; so the features
+    that reach the driver are those of at most `max_train` rows. No labelled rows: a constant score."""
     picked = labels.where(F.col(id_col).isNotNull() & F.col(label).isin(0, 1) & (fold(id_col) != 1)).select(F.col(id_col).cast("long").alias("__id"), F.col(label).cast("int").alias("__y"))
-    picked = picked.orderBy(F.xxhash64("__id"), "__id", "__y").limit(max_train)  # bounded, hence broadcast below
+    picked = picked.groupBy("__id").agg(F.min("__y").alias("__y")).orderBy(F.xxhash64("__id"), "__id").limit(max_train)  # bounded, hence broadcast below
 
     def feats(batches):
-        f = Features(bits)
-        for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column("y"), pa.array([f(t) for t in batch.column("text").to_pylist()], pa.list_(pa.int32()))], names=["y", "f"])
+        import xxhash
 
-    rows = docs.select(F.col(id_col).cast("long").alias("__id"), text_or_empty(text_col).alias("text")).join(F.broadcast(picked), "__id")
-    got = rows.select("__id", F.col("__y").alias("y"), "text").drop("__id").mapInArrow(feats, "y int, f array<int>").toArrow()
-    fs = [np.asarray(x, np.int32) for x in (c.values.to_numpy() if False else c.as_py() for c in got.column("f"))]
-    # The order of rows is the cluster's; sort for runs that agree.
-    ys = np.asarray(got.column("y").to_pylist(), np.int64)
-    order = sorted(range(len(fs)), key=lambda i: (len(fs[i]), int(fs[i].sum()), int(ys[i])))
-    return fit([fs[i] for i in order], ys[order], bits)
+        f, best = Features(bits), {}  # an entry per labelled id at most
+        for batch in batches:
+            for i, y, t in zip(*(batch.column(c).to_pylist() for c in ("id", "y", "text"))):
+                h = xxhash.xxh64_intdigest(t.encode(), 0) >> 1
+                if i not in best or h < best[i][0]:
+                    best[i] = (h, y, f(t))
+        ids = list(best)
+        for k in range(0, len(ids), 256):
+            part = ids[k : k + 256]
+            yield pa.RecordBatch.from_pydict({"id": pa.array(part, pa.int64()), "h": pa.array([best[i][0] for i in part], pa.int64()), "y": pa.array([best[i][1] for i in part], pa.int32()), "f": pa.array([best[i][2] for i in part], pa.list_(pa.int32()))})
+
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text")).join(F.broadcast(picked), F.col("id") == F.col("__id"))
+    found = rows.select("id", F.col("__y").alias("y"), "text").mapInArrow(feats, "id long, h long, y int, f array<int>")
+    got = found.groupBy("id").agg(F.min(F.struct("h", "y", "f")).alias("r")).select("id", "r.y", "r.f").toArrow().sort_by("id")  # the order is no cluster's
+    fs = [np.asarray(c.as_py(), np.int32) for c in got.column("f")]
+    return fit(fs, np.asarray(got.column("y").to_pylist(), np.int64), bits)
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, held_out, score, predicted for every row; null text is empty and scores what no n-gram gives."""
+    """doc_id, held_out, score, predicted for every row; null text is empty and scores what no n-gram gives. Repeated rows
+    each have their score, null ids are not held out, other columns are left out, an empty table gives an empty one."""
     held = docs.sparkSession.sparkContext.broadcast(model)  # 2^bits floats
 
     def run(batches):
