@@ -141,7 +141,8 @@ def mix(docs: DataFrame, keep: dict[str, Column], source_col: str = "source", te
     rows = rows.withColumn("salt", F.pmod(F.xxhash64(F.lit(seed + 1), "k"), salts)).drop("counts")
     p = F.greatest(rate - F.col("base"), F.lit(0.0))
     rows = rows.withColumn("p", F.when(p > 1e-9, p).otherwise(F.lit(0.0)))
-    rows = rows.withColumn("copies", F.when(F.col("p") == 0, F.col("base")).cast("int"))
+    alone = F.col("base") + (F.col("u") < F.col("p")).cast("int")  # texts of no words change no total, however many they are
+    rows = rows.withColumn("copies", F.when(F.col("p") == 0, F.col("base")).when(F.col("size") == 0, alone).cast("int"))
     done, level = None, rows
     keys, left = [["rank", "klass", "salt"]], -(-(classes.agg(F.max("n")).first()[0] or 0) // fan)
     while left > 1:
