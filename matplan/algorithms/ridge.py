@@ -114,7 +114,7 @@ def ridge_cg(x: Matrix, y: Matrix, lam: float, iters: int = 100, tol: float = 1e
             yield pa.RecordBatch.from_pydict({"part": [TaskContext.get().partitionId()], "stripe": [0], "payload": [total.tobytes()]}, ops.PARTIAL)
 
         parts = df.select(*cols).mapInArrow(fold, "part long, stripe int, payload binary")
-        return ops.collect_stripes(ops.add_up(parts, tasks, 8 * n), [n])[0] * scale + lam * w * scale
+        return ops.sum_on_driver(parts, tasks, [n])[0] * scale + lam * w * scale
 
     beta = np.zeros(n)
     r = b.copy()

@@ -92,12 +92,16 @@ def tasks_of(df: DataFrame) -> int:
     return max([int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), *map(int, _PARTITIONS.findall(plan))])
 
 
+def _fan(payload_bytes: int, fan_in: int) -> int:
+    return max(2, min(fan_in, GROUP_BYTES // max(1, payload_bytes)))
+
+
 def add_up(parts: DataFrame, tasks: int, payload_bytes: int, how: str = "auto", fan_in: int = 256, last: bool = False, merge=add_payloads) -> DataFrame:
     """Partial results summed (or merged otherwise) through a tree until few enough per stripe for one place; `last`:
     until one is left.
 
     A task adds at most `fan_in` payloads, fewer where they are large (GROUP_BYTES). "driver": no tree at all."""
-    fan = max(2, min(fan_in, GROUP_BYTES // max(1, payload_bytes)))
+    fan = _fan(payload_bytes, fan_in)
     again = how == "tree" or last
     while how != "driver" and (tasks > fan or again and tasks > 0):
         tasks = -(-tasks // fan)
@@ -106,14 +110,24 @@ def add_up(parts: DataFrame, tasks: int, payload_bytes: int, how: str = "auto",
     return parts
 
 
-def collect_stripes(parts: DataFrame, sizes: list[int]) -> list[np.ndarray]:
-    """The stripes' sums on the driver, zeros where no row was."""
+def collect_stripes(parts: DataFrame, sizes: list[int], payloads: int = 256) -> list[np.ndarray]:
+    """The stripes' sums on the driver, zeros where no row was. `payloads`: a bound of those of a stripe.
+
+    All partial results are made in one job. What is more than GROUP_BYTES comes to the driver in lots of about so much,
+    read from an exchange, as an iterator over the partial products themselves would run their tasks one after another."""
+    parts, lots = parts.select("stripe", "payload"), -(-payloads * sum(sizes) * 8 // GROUP_BYTES)
     out = [np.zeros(k) for k in sizes]
-    for r in parts.select("stripe", "payload").toLocalIterator():
+    for r in parts.collect() if lots <= 1 else parts.repartition(lots).toLocalIterator():
         out[r.stripe] += np.frombuffer(r.payload)
     return out
 
 
+def sum_on_driver(parts: DataFrame, tasks: int, sizes: list[int], how: str = "auto", fan_in: int = 256) -> list[np.ndarray]:
+    """The sum of each stripe's payloads from `tasks` tasks, on the driver."""
+    summed = add_up(parts, tasks, max(sizes) * 8, how, fan_in)
+    return collect_stripes(summed, sizes, tasks if how == "driver" else min(tasks, _fan(max(sizes) * 8, fan_in)))
+
+
 def fewer(df: DataFrame, tasks: int, most: int) -> tuple[DataFrame, int]:
     """At most `most` tasks, each with several splits, so that partial results stay few; no shuffle."""
     return (df.coalesce(most), most) if tasks > most else (df, tasks)
@@ -136,8 +150,8 @@ def block_gram(df: DataFrame, n: int, how: str = "auto", fan_in: int = 256, read
     or sent."""
     bounds = ranges(n, 8 if n > 128 else 1)
     df, tasks = fewer(df, tasks_of(df), most)
-    parts = add_up(partials(df, read or column_reader(names(n)), bounds, True), tasks, max(_trapezoids(n, bounds)) * 8, how, fan_in)
-    return _mirrored(collect_stripes(parts, _trapezoids(n, bounds)), bounds, n)
+    parts = partials(df, read or column_reader(names(n)), bounds, True)
+    return _mirrored(sum_on_driver(parts, tasks, _trapezoids(n, bounds), how, fan_in), bounds, n)
 
 
 def block_cross(df: DataFrame, read: Reader, p: int, q: int, how: str = "auto", fan_in: int = 256, col_ranges: int = 1, most: int = 4096) -> np.ndarray:
@@ -145,8 +159,7 @@ def block_cross(df: DataFrame, read: Reader, p: int, q: int, how: str = "auto",
     bounds = ranges(p, col_ranges)
     df, tasks = fewer(df, tasks_of(df), most)
     sizes = [(hi - lo) * q for lo, hi in bounds]
-    parts = add_up(partials(df, read, bounds), tasks, max(sizes) * 8, how, fan_in)
-    return np.concatenate([v.reshape(-1, q) for v in collect_stripes(parts, sizes)])
+    return np.concatenate([v.reshape(-1, q) for v in sum_on_driver(partials(df, read, bounds), tasks, sizes, how, fan_in)])
 
 
 def _passes(bounds: list[tuple[int, int]], sizes: list[int], room: int) -> list[list[int]]:

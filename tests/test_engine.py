@@ -133,6 +133,21 @@ def test_tree_combine_equals_driver(spark):
         assert ops.collect_stripes(got, [1])[0].tolist() == [sum(i * i for i in range(1000))] and (not last or got.count() == 1)
 
 
+def test_partial_products_are_made_side_by_side(spark, monkeypatch):
+    """One job whatever the partitions; beyond a lot's bytes an exchange stands before the driver."""
+    sc = spark.sparkContext
+    m = Matrix.from_df(spark.range(0, 4000, 1, 24), None, [F.col("id") % k for k in range(2, 12)])
+    want = np.array([[float(sum((r % i) * (r % j) for r in range(4000))) for j in range(2, 12)] for i in range(2, 12)])
+    for k, room in enumerate((ops.GROUP_BYTES, 2000)):
+        monkeypatch.setattr(ops, "GROUP_BYTES", room)
+        for combine in ("auto", "driver"):
+            sc.setJobGroup(f"gram-{k}-{combine}", "")
+            assert np.array_equal((m.T @ m).collect(Plan(combine=combine)), want)
+            jobs = len(sc.statusTracker().getJobIdsForGroup(f"gram-{k}-{combine}"))
+            assert jobs == 1 or room == 2000 and jobs < 24, (room, combine, jobs)
+    sc.setLocalProperty("spark.jobGroup.id", None)
+
+
 def test_blocks_folds_and_hints(m, a):
     assert np.allclose(m.map_block(lambda k, x: np.hstack([x[:, :1], k[:, None]]), 2).collect(), np.hstack([a[:, :1], np.arange(60)[:, None]]))
     assert np.allclose(m.fold_blocks(lambda x: x.sum(axis=0), np.add, (5,)), a.sum(axis=0))
