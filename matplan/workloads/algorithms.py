@@ -93,6 +93,19 @@ def nb_tfidf_weight_norm(spark, sf):
     return rounded(w, 9, "w")
 
 
+_ROLE = f"{_nb_ctes('SELECT conv_id || CHR(45) || turn AS doc, role AS label FROM conversations')}, {_nb_pred(False)}"
+for _old, _new in (("doc_id AS doc, unnest", "conv_id || '-' || turn AS doc, unnest"), ("FROM documents", "FROM conversations"), ("l.doc %", "doc %"), ("doc %", "CAST(split_part(doc, '-', 1) AS BIGINT) %")):
+    _ROLE = _ROLE.replace(_old, _new)
+
+
+@query(f"WITH {_ROLE} SELECT doc, label FROM pred")
+def nb_role(spark, sf):
+    """Who speaks, by the turns of other conversations."""
+    turns = fx.table(spark, sf, "conversations").withColumn("doc", F.concat_ws("-", "conv_id", "turn"))
+    counts, labels = bayes.term_counts(turns, "doc", "text"), turns.select("doc", "conv_id", F.col("role").alias("label"))
+    return bayes.predict(counts, bayes.fit(counts, labels.where("conv_id % 5 <> 0").drop("conv_id")), labels.where("conv_id % 5 = 0").select("doc"))
+
+
 _CONF = f"WITH {_nb_ctes(_LANG)}, {_nb_pred(False)}, conf AS (SELECT t.label AS truth, p.label AS predicted, count(*) AS n FROM labels_ t JOIN pred p USING (doc) GROUP BY ALL) "
 
 

@@ -301,6 +301,19 @@ def ridge_no_bias_penalty(spark, sf):
     return betas(spark, ridge(fx.line4(spark, sf), 50.0, penalize_bias=False).beta)
 
 
+@query(fx.solve_sql(fx.normal_sql(fx.LINE4, ["l_extendedprice"], "lineitem", 50.0, skip_last=True), 4))
+def ridge_mllib_baseline(spark, sf):
+    """The library's normal equations: no penalty on the intercept, squares divided by the rows, the penalty by the target's
+    deviation."""
+    from pyspark.ml.feature import VectorAssembler
+    from pyspark.ml.regression import LinearRegression
+
+    rows = VectorAssembler(inputCols=ops.names(3), outputCol="x").transform(fx.line4(spark, sf).frame(keyed=False))
+    count, spread = rows.agg(F.count("*"), F.stddev_pop("c3")).first()
+    fit = LinearRegression(featuresCol="x", labelCol="c3", solver="normal", regParam=50.0 / count * spread, standardization=False).fit(rows)
+    return betas(spark, np.array([*fit.coefficients, fit.intercept])[:, None])
+
+
 @query(fx.solve_sql(fx.normal_sql(["l_linenumber", fx.D, "1.0"], [fx.Q, "l_extendedprice"], "lineitem", 1.0), 3, 2, out="SELECT CAST(i - 1 AS BIGINT) AS i, CAST(j AS INT) AS j, round(a[i][4 + j], 4) AS v FROM done, range(1, 4) t(i), range(2) u(j)"))
 def ridge_multi_target(spark, sf):
     m = ridge(fx.matrix(spark, sf, "lineitem", ["l_linenumber", fx.D, fx.Q, "l_extendedprice"]), 1.0, targets=2)

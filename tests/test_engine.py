@@ -57,6 +57,10 @@ def test_every_rule_keeps_the_result(spark, m, a):
             assert np.allclose(e.collect(Plan(rules=rules)), want), (e.node.show(), rules)
     assert rewrite(m.T.T.node).sig == m.node.sig
     assert isinstance(rewrite((m @ m.T).node), n.CrossRows)
+    thin = rewrite((m @ np.ones((5, 40)) @ np.ones((40, 30)) @ np.ones((30, 2))).node)
+    assert thin.show().count("TimesLocal") == 1 and thin.local.shape == (5, 2)
+    kept = rewrite((m @ np.ones((5, 1)) @ np.ones((1, 90))).node)
+    assert kept.show().count("TimesLocal") == 2
     assert isinstance(rewrite(((m.T @ m.cols(0, 2)).T).node), n.CrossProduct)
 
 
