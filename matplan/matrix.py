@@ -286,7 +286,7 @@ def _physical(x: Node, plan: Plan, low: "_Lower") -> str:
     if isinstance(x, n.CrossProduct):
         return f"CrossProduct[{plan.cross or choose_cross(x.a, x.b, plan.conf, low.row_bound)}]({_physical(x.a, plan, low)}, {_physical(x.b, plan, low)})"
     if isinstance(x, n.Product):
-        return f"Product[{plan.product}]({_physical(x.a, plan, low)}, {_physical(x.b, plan, low)})"
+        return f"Product[{'blocks' if low.by_row_blocks(x) else plan.product}]({_physical(x.a, plan, low)}, {_physical(x.b, plan, low)})"
     inner = ", ".join(_physical(c, plan, low) for c in x.inputs())
     return type(x).__name__ + (f"({inner})" if inner else "")
 
@@ -635,8 +635,30 @@ class _Lower:
         df, read = self.cross_feed(x)
         return ops.block_cross(df, read, x.a.ncol, x.b.ncol, plan.combine, plan.conf.fan_in, plan.col_ranges, plan.conf.partials)
 
+    def by_row_blocks(self, x: n.Product) -> bool:
+        """Whether a product with a flip that is carried out can be made in blocks of rows: operands over one frame and a
+        result for the driver. Cells would take the inner index with each, three times through an exchange."""
+        plan = self.plan
+        tall = plan.flip == "materialized" and plan.product == "cell_join" and isinstance(x.a, n.Transpose) and not sparse(x.a) and not sparse(x.b)
+        return tall and aligned(x.a.a, x.b) and x.a.a.ncol * x.b.ncol * 8 <= plan.conf.driver_bytes
+
+    def flipped_product(self, x: n.Product) -> np.ndarray:
+        from .sources.io import dropped, keep
+
+        a, b, conf = x.a.a, x.b, self.plan.conf
+        same = a.sig == b.sig
+        df, read = self.feed(a) if same else self.feed(a, b)
+        rows = max(1, min(ops.ROWS, conf.room // (16 * (a.ncol + b.ncol))))
+        blocks = keep(ops.blocks_of(df, read, same, rows), "blocks")
+        try:
+            return ops.block_product(ops.flip_blocks(blocks), blocks, a.ncol, b.ncol, self.plan.combine, conf.fan_in)
+        finally:
+            dropped(blocks)
+
     def local(self, x: Node) -> np.ndarray:
         plan = self.plan
+        if isinstance(x, n.Product) and self.by_row_blocks(x):
+            return self.flipped_product(x)
         if isinstance(x, n.SelfCross) and not sparse(x.a):
             cells = self.gram_cells(x)
             if cells is None:
@@ -700,6 +722,8 @@ class _Lower:
         if isinstance(x, n.CrossRows):
             return ops.cell_product(self.cells(x.a), ops.flip(self.cells(x.b)))
         if isinstance(x, n.Product):
+            if self.by_row_blocks(x):
+                return ops.local_cells(self.spark, self.flipped_product(x))
             a, b = self.cells(x.a), self.cells(x.b)
             if plan.product == "tile_join":
                 return ops.from_tiles(ops.tile_product(ops.to_tiles(a), ops.to_tiles(b)))

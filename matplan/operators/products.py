@@ -18,6 +18,7 @@ ROWS = 16_384  # rows multiplied at a time
 ROW_CELLS = 4096  # cells of a sparse row that stay together
 GROUP_BYTES = 256 << 20  # of payloads added in one task
 PARTIAL = pa.schema([("part", pa.int64()), ("stripe", pa.int32()), ("payload", pa.binary())])
+BLOCKS = pa.schema([("block", pa.int64()), ("n", pa.int32()), ("x", pa.list_(pa.binary())), ("y", pa.list_(pa.binary()))])
 _PARTITIONS = re.compile(r"Exchange \w+[pP]artitioning\((?:.*?, )?(\d+)\)")
 #: Gives both operands of a batch as arrays of (columns, rows).
 Reader = Callable[[pa.RecordBatch], tuple[np.ndarray, np.ndarray]]
@@ -262,6 +263,63 @@ def flip(cells: DataFrame, materialized: bool = False) -> DataFrame:
     return out.repartition("i") if materialized else out
 
 
+def blocks_of(df: DataFrame, read: Reader, same: bool, rows: int = ROWS) -> DataFrame:
+    """Both operands of a product in numbered blocks of at most `rows` rows: (block, n, x, y), compressed doubles column by
+    column; `same`: the right operand is the left one, so that y is null. To be written before it is used, as the numbers
+    are those of this run."""
+
+    def pack(batches):
+        seq, part = 0, TaskContext.get().partitionId()
+        for batch in batches:
+            for i in range(0, batch.num_rows, rows):
+                a, b = read(batch.slice(i, rows))
+                x, y = _packed(a), None if same else _packed(b)
+                yield pa.RecordBatch.from_pydict({"block": [part << 40 | seq], "n": [a.shape[1]], "x": [x], "y": [y]}, BLOCKS)
+                seq += 1
+
+    return df.mapInArrow(pack, "block long, n int, x array<binary>, y array<binary>")
+
+
+def _packed(a: np.ndarray) -> list[bytes]:
+    return [pa.compress(np.ascontiguousarray(c).tobytes(), codec="zstd", asbytes=True) for c in a]
+
+
+def _unpacked(columns: list[bytes], n: int) -> np.ndarray:
+    return np.array([np.frombuffer(pa.decompress(c, 8 * n, codec="zstd")) for c in columns])
+
+
+def flip_blocks(blocks: DataFrame) -> DataFrame:
+    """The left operand's blocks as pieces of its transpose (i, block, n, x), sent to the tasks of their new rows."""
+    return blocks.select("block", "n", F.posexplode("x").alias("i", "x")).repartition("i")
+
+
+def block_product(flipped: DataFrame, blocks: DataFrame, p: int, q: int, how: str = "auto", fan_in: int = 256) -> np.ndarray:
+    """General product of a flipped matrix (p rows) and one of q columns: pieces and blocks are joined on the inner index, the
+    block; a task sums what it multiplies."""
+
+    def multiply(pieces: pa.Table, block: pa.Table) -> pa.Table:
+        total = np.zeros((p, q))
+        if pieces.num_rows:
+            n = pieces.column("n")[0].as_py()
+            right = _unpacked(block.column("y")[0].as_py(), n)
+            total[pieces.column("i").to_numpy()] = _unpacked(pieces.column("x").to_pylist(), n) @ right.T
+        return pa.table({"payload": pa.array([total.tobytes()], pa.binary())})
+
+    def fold(batches):
+        total = None
+        for batch in batches:
+            for x in batch.column("payload"):
+                got = np.frombuffer(x.as_py())
+                total = got.copy() if total is None else total + got
+        if total is not None:
+            yield pa.RecordBatch.from_pydict({"part": [TaskContext.get().partitionId()], "stripe": [0], "payload": [total.tobytes()]}, PARTIAL)
+
+    right = blocks.select("block", F.coalesce("y", "x").alias("y"))
+    made = flipped.groupBy("block").cogroup(right.groupBy("block")).applyInArrow(multiply, "payload binary")
+    parts = made.mapInArrow(fold, "part long, stripe int, payload binary")
+    return sum_on_driver(parts, tasks_of(parts), [p * q], how, fan_in)[0].reshape(p, q)
+
+
 def to_tiles(cells: DataFrame, side: int = 256) -> DataFrame:
     """CELL to TILE: (bi, bj, payload), dense square tiles of `side`."""
 

@@ -35,6 +35,14 @@ def keep(df: DataFrame, what: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def dropped(kept: DataFrame) -> None:
+    """Delete what `keep` wrote; `kept` and what is read from it can't be used any more."""
+    spark = kept.sparkSession
+    for top in {f.rsplit("/", 1)[0] for f in kept.inputFiles()}:
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(top)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def read_matrix(spark: SparkSession, path: str, key: str | None, cols: list[str], format: str = "parquet", schema: str | None = None, nulls: str = "error", **options) -> Matrix:
     reader = spark.read.format(format).options(**options)
     return Matrix.from_df((reader.schema(schema) if schema else reader).load(path), key, cols, nulls=nulls)

@@ -62,7 +62,7 @@ def w01_gram_optimized(spark, sf):
 
 @query(GRAM20)
 def w02_gram_general(spark, sf):
-    """No rewrites: the left operand is flipped and sent to its new rows, then a general product."""
+    """No rewrites: the left operand is flipped and sent to its new rows, then a general product. Both are in blocks of rows."""
     x, _ = xy(spark, sf, key=True)
     return (x.T @ x).cells(Plan(rules=(), flip="materialized"))
 

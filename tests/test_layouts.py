@@ -1,5 +1,7 @@
 """Operands of one layout meet without an exchange; key joins are checked; partial results and broadcasts are bounded."""
 
+from pathlib import Path
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -301,3 +303,33 @@ def test_random_projection_of_generated_rows(spark):
     m = generate.gaussian(spark, 3000, 12)
     s = factor.ssvd(m, 3, power=3)[1]
     assert np.allclose(s, np.linalg.svd(m.collect(), compute_uv=False)[:3], rtol=1e-3)
+
+
+@pytest.mark.parametrize("key", ["key", "twice", None])
+def test_a_flip_that_is_carried_out_does_not_send_the_key_with_every_cell(spark, path, key):
+    """The general product in blocks of rows: no key is read, repeated ones don't multiply rows, and what is written goes again."""
+    m, plan = read(spark, path, key), Plan(rules=(), flip="materialized")
+    x = m.cols(0, 3).append_const(1.0)
+    wide = np.hstack([A[:, :3], np.ones((70, 1))])
+    for right, want in ((x, wide), (m.cols(3, 5).map_block(lambda k, a: a * 2.0), 2 * A[:, 3:5])):
+        got = (x.T @ right).cells(plan)
+        dense = np.zeros((4, want.shape[1]))
+        for r in got.collect():
+            dense[r.i, r.j] = r.v
+        assert np.array_equal(dense, wide.T @ want) and got.count() == dense.size
+    assert np.array_equal((x.T @ x).collect(plan), wide.T @ wide)
+    assert "Product[blocks]" in (x.T @ x).explain("physical", plan)
+    assert not [p for p in Path(io.checkpoint_dir(spark).removeprefix("file:")).glob("blocks-*") if p.is_dir()]
+
+
+def test_blocks_of_a_product_are_flipped_by_an_exchange(spark, path):
+    df, read_block = _Lower(spark, Plan()).feed(read(spark, path).node)
+    blocks = io.keep(ops.blocks_of(df, read_block, True, 16), "blocks")
+    flipped = ops.flip_blocks(blocks)
+    assert plan_measures(flipped)["exchanges"] == 1 and flipped.count() == 5 * blocks.count()
+    assert blocks.agg(F.sum("n")).first()[0] == 70 and blocks.agg(F.max("n")).first()[0] <= 16 < blocks.count() * 16
+    assert np.array_equal(ops.block_product(flipped, blocks, 5, 5), A.T @ A)
+    nothing = io.keep(blocks.limit(0), "blocks")
+    assert np.array_equal(ops.block_product(ops.flip_blocks(nothing), nothing, 5, 5), np.zeros((5, 5)))
+    io.dropped(nothing)
+    io.dropped(blocks)
