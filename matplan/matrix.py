@@ -7,7 +7,9 @@ without a join or an exchange, whatever their keys. Products are lowered by the
 
 from __future__ import annotations
 
-from collections.abc import Callable, Sequence
+import gc
+import re
+from collections.abc import Callable, Iterator, Sequence
 from dataclasses import dataclass, field, replace
 from functools import reduce
 
@@ -25,6 +27,8 @@ from .plans.nodes import Node
 from .plans.physical import BESIDE, PRODUCTS, ROW_WISE, Conf, aligned, bucketing, choose_cross, choose_self_cross, layout, leaves, same_layout, sparse
 from .plans.rewrite import DEFAULT, rewrite
 
+BROADCASTS = ("broadcast", "broadcast_left")
+LOT_TASKS = 8  # that write a lot of rows
 HINTS = {"memory": StorageLevel.MEMORY_ONLY, "memory_ser": StorageLevel.MEMORY_ONLY, "memory_disk": StorageLevel.MEMORY_AND_DISK, "disk": StorageLevel.DISK_ONLY}
 FUNCTIONS: dict[str, Callable[[Column], Column]] = {"exp": F.exp, "log1p": F.log1p, "abs": F.abs, "sqrt": F.sqrt, "sign": F.signum, "relu": lambda c: F.greatest(c, F.lit(0.0))}
 ARITH: dict[str, Callable] = {"+": lambda a, b: a + b, "-": lambda a, b: a - b, "*": lambda a, b: a * b, "/": lambda a, b: a / b, "**": lambda a, b: a**b}
@@ -595,45 +599,102 @@ class _Lower:
         estimate = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
         return df.count() if estimate <= 4 * self.plan.conf.broadcast_bytes else None
 
-    def cross_feed(self, x: n.CrossProduct) -> tuple[DataFrame, ops.Reader]:
+    def cross_feed(self, x: n.CrossProduct, how: str | None = None, lots: int | None = None) -> tuple[DataFrame, ops.Reader]:
         """Rows of both operands side by side: columns of one frame, or a join on the row keys."""
         a, b, plan = x.a, x.b, self.plan
-        how = plan.cross or choose_cross(a, b, plan.conf, self.row_bound)
+        how = how or plan.cross or choose_cross(a, b, plan.conf, self.row_bound)
         if how == "colocated":
             if not aligned(a, b):
                 raise ValueError("the operands are not partitioned alike")
             return self.feed(a, b)
-        left, right = self.keyed(a), self.keyed(b).select("key", *[F.col(f"c{i}").alias(f"d{i}") for i in range(b.ncol)])
-        if plan.missing == "error":
+        left, right = self._sides(x)
+        if how in BROADCASTS:
+            if (lots or self.lots(x, how)) > 1:
+                raise MemoryError(f"the side to broadcast exceeds {plan.conf.broadcast_bytes} bytes")
+            return self._broadcast_feed(x, how, left, right)
+        if how == "repartition":
+            k = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
+            left, right = left.repartition(k, "key").hint("merge"), right.repartition(k, "key")
+        elif how != "bucketed":
+            raise ValueError(how)
+        if plan.unique == "check":
+            left, right = _unique(left), _unique(right)
+        return left.join(right, "key").select(*ops.names(a.ncol), *ops.names(b.ncol, "d")), _side_by_side(x)
+
+    def cross_feeds(self, x: n.CrossProduct) -> Iterator[tuple[DataFrame, ops.Reader, int]]:
+        """`cross_feed`, and in how many pieces it comes: one, but of a broadcast whose side is over the bound a piece for each
+        lot of keys, to be used up before the next one. Both sides are dealt to the lots once, checked there and written, so
+        that each is read once more."""
+        from .sources.io import dropped, keep
+
+        plan = self.plan
+        how = plan.cross or choose_cross(x.a, x.b, plan.conf, self.row_bound)
+        lots = self.lots(x, how) if how in BROADCASTS else 1
+        if lots == 1:
+            yield *self.cross_feed(x, how, lots), lots
+            return
+        left, right = self._sides(x)
+        key = left.select("key").union(right.select("key")).schema["key"].dataType  # keys of one type fall into one lot
+        kept: list[DataFrame] = []
+        try:
+            for side in (left, right):
+                dealt = side.withColumn("key", F.col("key").cast(key)).repartition(lots * LOT_TASKS, "key")
+                kept.append(keep(_unique(dealt) if plan.unique == "check" else dealt, "lots"))
+                _forget(self.spark)
+            files = [_by_lot(df) for df in kept]
+            for lot in sorted(files[0].keys() | files[1].keys()):
+                sides = [self.spark.read.schema(df.schema).parquet(*f[lot]) if lot in f else df.limit(0) for df, f in zip(kept, files)]
+                yield *self._broadcast_feed(x, how, *sides, True), lots
+                _forget(self.spark)
+        finally:
+            for df in kept:
+                dropped(df)
+
+    def _sides(self, x: n.CrossProduct) -> tuple[DataFrame, DataFrame]:
+        """Both operands with their row keys."""
+        left, right = self.keyed(x.a), self.keyed(x.b).select("key", *[F.col(f"c{i}").alias(f"d{i}") for i in range(x.b.ncol)])
+        if self.plan.missing == "error":
             lost = left.select("key").join(right.select("key"), "key", "left_anti").limit(1).count() + right.select("key").join(left.select("key"), "key", "left_anti").limit(1).count()
             if lost:
                 raise ValueError("row keys of the operands differ")
-        if how in ("broadcast", "broadcast_left"):
-            small, large = (right, left) if how == "broadcast" else (left, right)
-            width = (b if how == "broadcast" else a).ncol + 1
-            if small.count() * width * 8 > plan.conf.broadcast_bytes:
-                raise MemoryError(f"the side to broadcast exceeds {plan.conf.broadcast_bytes} bytes")
-            if plan.unique == "check":
-                keys = small.select("key")
-                for k in (keys, large.select("key").join(F.broadcast(keys.distinct()), "key", "left_semi")):
-                    if k.groupBy("key").count().where("count > 1").limit(1).count():
-                        raise ValueError("row keys repeat")
-            df = large.join(F.broadcast(small), "key")
-        else:
-            if how == "repartition":
-                k = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
-                left, right = left.repartition(k, "key").hint("merge"), right.repartition(k, "key")
-            elif how != "bucketed":
-                raise ValueError(how)
-            if plan.unique == "check":
-                left, right = _unique(left), _unique(right)
-            df = left.join(right, "key")
-        return df.select(*ops.names(a.ncol), *ops.names(b.ncol, "d")), ops.column_reader(ops.names(a.ncol), ops.names(b.ncol, "d"))
+        return left, right
+
+    def lots(self, x: n.CrossProduct, how: str) -> int:
+        """Into how many lots the side to broadcast is cut, each of about `broadcast_bytes` at most; text keys count as long
+        as they are."""
+        side, bound = x.b if how == "broadcast" else x.a, self.plan.conf.broadcast_bytes
+        keys = self.keyed(side).select("key")
+        text = isinstance(keys.schema["key"].dataType, (T.StringType, T.BinaryType))
+        rows, octets = keys.agg(F.count(F.lit(1)), F.sum(F.octet_length("key")).cast("long") if text else F.lit(None)).first()
+        if rows and 8 * (side.ncol + 1) > bound:
+            raise MemoryError(f"a row of the side to broadcast exceeds {bound} bytes")
+        return max(1, -(-(8 * rows * side.ncol + (octets or 0 if text else 8 * rows)) // bound))
+
+    def _broadcast_feed(self, x: n.CrossProduct, how: str, left: DataFrame, right: DataFrame, checked: bool = False) -> tuple[DataFrame, ops.Reader]:
+        small, large = (right, left) if how == "broadcast" else (left, right)
+        if self.plan.unique == "check" and not checked:
+            keys = small.select("key")
+            for k in (keys, large.select("key").join(F.broadcast(keys.distinct()), "key", "left_semi")):
+                if k.groupBy("key").count().where("count > 1").limit(1).count():
+                    raise ValueError("row keys repeat")
+        return large.join(F.broadcast(small), "key").select(*ops.names(x.a.ncol), *ops.names(x.b.ncol, "d")), _side_by_side(x)
 
     def cross(self, x: n.CrossProduct) -> np.ndarray:
-        plan = self.plan
-        df, read = self.cross_feed(x)
-        return ops.block_cross(df, read, x.a.ncol, x.b.ncol, plan.combine, plan.conf.fan_in, plan.col_ranges, plan.conf.partials)
+        plan, out = self.plan, np.zeros((x.a.ncol, x.b.ncol))
+        for df, read, _ in self.cross_feeds(x):
+            out += ops.block_cross(df, read, x.a.ncol, x.b.ncol, plan.combine, plan.conf.fan_in, plan.col_ranges, plan.conf.partials)
+        return out
+
+    def striped_cross(self, x: n.CrossProduct) -> DataFrame:
+        """Cross product cells, none on the driver; those of several lots are written and added up."""
+        from .sources.io import keep
+
+        conf, made = self.plan.conf, []
+        k = max(self.plan.col_ranges, -(-x.a.ncol * x.b.ncol * 8 // conf.room))
+        for df, read, lots in self.cross_feeds(x):
+            cells = ops.striped_cross(df, read, x.a.ncol, x.b.ncol, k, conf.room, conf.fan_in, conf.partials)
+            made.append(keep(cells, "lot-cells") if lots > 1 else cells)
+        return made[0] if len(made) == 1 else reduce(DataFrame.unionByName, made).groupBy("i", "j").agg(F.sum("v").alias("v"))
 
     def by_row_blocks(self, x: n.Product) -> bool:
         """Whether a product with a flip that is carried out can be made in blocks of rows: operands over one frame and a
@@ -706,9 +767,7 @@ class _Lower:
         if isinstance(x, n.CrossProduct) and sparse(x.a) and sparse(x.b):
             return ops.cell_cross(self.cells(x.a), self.cells(x.b)).withColumn("v", F.col("v") + 0.0)
         if isinstance(x, n.CrossProduct) and x.a.ncol * x.b.ncol * 8 > plan.conf.driver_bytes:
-            df, read = self.cross_feed(x)
-            k = max(plan.col_ranges, -(-x.a.ncol * x.b.ncol * 8 // plan.conf.room))
-            return ops.striped_cross(df, read, x.a.ncol, x.b.ncol, k, plan.conf.room, plan.conf.fan_in, plan.conf.partials)
+            return self.striped_cross(x)
         if isinstance(x, (n.SelfCross, n.CrossProduct, n.BorderedGram)):
             if x.ncol * (self.shape(x)[0] or 0) * 8 > plan.conf.driver_bytes:
                 raise MemoryError(f"{x.ncol} columns exceed {plan.conf.driver_bytes} bytes on the driver; use stripes")
@@ -748,6 +807,25 @@ def _deep_leaves(x: Node) -> list[Node]:
     return [d for c in leaves(x) for d in (_deep_leaves(c.origin[0]) if isinstance(c, n.Barrier) and c.carried else [c])]
 
 
+def _side_by_side(x: n.CrossProduct) -> ops.Reader:
+    return ops.column_reader(ops.names(x.a.ncol), ops.names(x.b.ncol, "d"))
+
+
+def _by_lot(kept: DataFrame) -> dict[int, list[str]]:
+    """The files of a written frame by lot: those of LOT_TASKS tasks."""
+    out: dict[int, list[str]] = {}
+    for f in kept.inputFiles():
+        out.setdefault(int(re.search(r"part-(\d+)", f.rsplit("/", 1)[1])[1]) // LOT_TASKS, []).append(f)
+    return out
+
+
+def _forget(spark: SparkSession) -> None:
+    """Let Spark drop the shuffle files and broadcasts that nothing refers to any more; else that waits for the driver's
+    next collection."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def _unique(rows: DataFrame) -> DataFrame:
     """The rows, failing on a repeated or a null key. The window shares the exchange and the sort of a join on the key."""
     count = F.count(F.lit(1)).over(Window.partitionBy("key"))

@@ -31,16 +31,23 @@ def checkpoint_dir(spark: SparkSession) -> str:
 def keep(df: DataFrame, what: str) -> DataFrame:
     """Write `df` below the checkpoint folder and read it again: made once, whoever uses it, and safe from lost executors."""
     path = f"{checkpoint_dir(df.sparkSession)}/{what}-{uuid.uuid4().hex[:12]}"
-    df.write.parquet(path)
+    try:
+        df.write.parquet(path)
+    except BaseException:
+        _delete(df.sparkSession, path)
+        raise
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def _delete(spark: SparkSession, path: str) -> None:
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def dropped(kept: DataFrame) -> None:
     """Delete what `keep` wrote; `kept` and what is read from it can't be used any more."""
-    spark = kept.sparkSession
     for top in {f.rsplit("/", 1)[0] for f in kept.inputFiles()}:
-        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(top)
-        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        _delete(kept.sparkSession, top)
 
 
 def read_matrix(spark: SparkSession, path: str, key: str | None, cols: list[str], format: str = "parquet", schema: str | None = None, nulls: str = "error", **options) -> Matrix:

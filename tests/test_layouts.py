@@ -333,3 +333,25 @@ def test_blocks_of_a_product_are_flipped_by_an_exchange(spark, path):
     assert np.array_equal(ops.block_product(ops.flip_blocks(nothing), nothing, 5, 5), np.zeros((5, 5)))
     io.dropped(nothing)
     io.dropped(blocks)
+
+
+@pytest.mark.parametrize("how", ["broadcast", "broadcast_left"])
+def test_a_side_over_the_broadcast_bound_goes_in_lots(spark, path, how):
+    """Every pair of rows is met once, whatever the lots; keys are checked, by length where they are text."""
+    m, ints = read(spark, path), spark.range(0, 140, 2).selectExpr("cast(id as int) key", "cast(id as double) c0")
+    plan = Plan(cross=how, conf=Conf(broadcast_bytes=400))
+    y = Matrix.from_df(ints, "key", ["c0"])
+    low = _Lower(spark, plan)
+    feeds = list(low.cross_feeds(rewrite((m.T @ y).node)))
+    assert len(feeds) > 1 and {lots for _, _, lots in feeds} == {low.lots(rewrite((m.T @ y).node), how)}
+    want = (A[::2] * np.arange(0, 70, 2)[:, None]).sum(axis=0)[:, None]
+    assert np.array_equal((m.T @ y).collect(plan), want)
+    cells = (m.T @ y).cells(Plan(cross=how, conf=Conf(broadcast_bytes=400, driver_bytes=8))).collect()
+    assert sorted((r.i, r.j, r.v) for r in cells) == [(i, 0, v) for i, v in enumerate(want[:, 0])]
+    text = Matrix.from_df(spark.read.parquet(path).selectExpr("concat('a long key of a row: ', key) AS key", *ops.names(5)), "key", ops.names(5))
+    x = (text.cols(0, 4).T @ text.col(4)).node
+    assert low.lots(rewrite(x), how) > _Lower(spark, plan).lots(rewrite((m.cols(0, 4).T @ m.col(4)).node), how)
+    assert np.array_equal((text.cols(0, 4).T @ text.col(4)).collect(plan), A[:, :4].T @ A[:, 4:])
+    with pytest.raises(Exception, match="row keys repeat"):
+        (read(spark, path, "twice").T @ y).collect(plan)
+    assert not [p for p in Path(io.checkpoint_dir(spark).removeprefix("file:")).glob("lots-*") if p.is_dir()]
