@@ -7,6 +7,7 @@ token may be in it) have no units: the library encodes them whole.
 
 from __future__ import annotations
 
+import json
 import os
 import re
 
@@ -24,6 +25,9 @@ BARE = re.compile(rf"{_LETTERS}|{_MARKS}|\S+")
 WHOLE = re.compile("[" + "".join(map(chr, (0x0B, 0x0C, *range(0x1C, 0x20), 0x85, 0xA0, 0x1680, 0x180E, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000))) + r"]|<\|")
 
 
+_RUN = re.compile(rf" ?[{_LATIN}]+")
+
+
 def spaced_units(text: str) -> list[str] | None:
     return None if WHOLE.search(text) else SPACED.findall(text)
 
@@ -54,41 +58,66 @@ def default_path(name: str) -> str:
     return str(_tokenizer_assets.path(name))
 
 
-class UnitCache:
-    """The bytes of the ids of each distinct unit, with a bounded number of entries.
+class _Known(dict):
+    """Makes what it doesn't hold yet."""
+
+    def __init__(self, make):
+        self.make = make
+
+    def __missing__(self, unit: str) -> bytes:
+        return self.make(unit)
+
 
-    Units are encoded many at a time, between line feeds: a line feed is a pre-token of its own, so what stands between two
-    is encoded as if alone. Units of white space, and lots whose line feeds don't come out as expected, go one by one."""
+class _ByteLevel(dict):
+    """Code points as the characters that stand for their bytes, taken from the library."""
 
-    def __init__(self, tokenizer, bound: int = 400_000):
-        self.tokenizer, self.bound, self.known = tokenizer, bound, {}
-        self.kind = np.dtype(f"<u{id_width(tokenizer)}")
-        feed = tokenizer.encode("\n", add_special_tokens=False).ids
-        self.feed = feed[0] if len(feed) == 1 else None
+    def __init__(self, pre_tokenizer):
+        self.pre_tokenizer = pre_tokenizer
+
+    def __missing__(self, point: int) -> str:
+        self[point] = "".join(piece for piece, _ in self.pre_tokenizer.pre_tokenize_str(chr(point)))
+        return self[point]
+
+
+class UnitCache:
+    """The bytes of the ids of each distinct unit: `known[unit]`, made when first asked for.
+
+    A letter run is a pre-token of its own, so its ids come from the library's model alone, without the search for pre-tokens
+    and offsets (only where the tokenizer has nothing but a byte-level step before its model); other units go through all
+    of the library. At most `bound` units are held, and as many of those held before; units in use move on to the new ones."""
+
+    def __init__(self, tokenizer, bound: int = 300_000):
+        self.tokenizer, self.bound, self.known, self.before = tokenizer, bound, _Known(self._make), {}
+        width = id_width(tokenizer)
+        self.kind, self.code = np.dtype(f"<u{width}"), [i.to_bytes(width, "little") for i in range(tokenizer.get_vocab_size())]
+        first = json.loads(tokenizer.to_str())
+        step = first["pre_tokenizer"] or {}
+        plain = step.get("type") == "ByteLevel" and step.get("use_regex") and not step.get("add_prefix_space") and not any(first[k] for k in ("normalizer", "truncation", "padding"))
+        self.model = tokenizer.model if plain and not first["model"].get("dropout") else None
+        self.chars = _ByteLevel(tokenizer.pre_tokenizer)
 
     def whole(self, text: str) -> bytes:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
 
+    def joined(self, units: list[str]) -> bytes:
+        return b"".join(map(self.known.__getitem__, units))
+
     def fill(self, units: set[str]) -> None:
-        if len(self.known) + len(units) > self.bound:
+        self.joined(list(units))
+
+    def _make(self, unit: str) -> bytes:
+        got = self.before.get(unit)
+        if got is None:
+            if self.model is not None and _RUN.fullmatch(unit):
+                piece = unit.replace(" ", self.chars[32]) if unit.isascii() else unit.translate(self.chars)  # letters of ASCII stand for themselves
+                got = b"".join([self.code[t.id] for t in self.model.tokenize(piece)])
+            else:
+                got = self.whole(unit)
+        if len(self.known) >= self.bound:
+            self.before = dict(self.known)
             self.known.clear()
-        missing = [u for u in units if u not in self.known]
-        plain = [u for u in missing if "\n" not in u and not u.isspace()]
-        for u in set(missing).difference(plain):
-            self.known[u] = self.whole(u)
-        for i in range(0, len(plain), 4096):
-            self._lot(plain[i : i + 4096])
-
-    def _lot(self, units: list[str]) -> None:
-        ids = np.asarray(self.tokenizer.encode("\n".join(units), add_special_tokens=False).ids, self.kind)
-        cuts = np.flatnonzero(ids == self.feed) if self.feed is not None else ids[:0]
-        if len(cuts) != len(units) - 1:
-            self.known.update((u, self.whole(u)) for u in units)
-            return
-        blob, w = ids.tobytes(), self.kind.itemsize
-        starts, ends = [0, *(cuts + 1).tolist()], [*cuts.tolist(), len(ids)]
-        for u, a, b in zip(units, starts, ends):
-            self.known[u] = blob[a * w : b * w]
+        self.known[unit] = got
+        return got
 
 
 _KEPT: dict = {}

@@ -199,10 +199,9 @@ def write_token_files(docs: DataFrame, tokenizer: str, out: str, id_col: str = "
                 for i in range(0, batch.num_rows, 256):
                     piece = batch.slice(i, 256)
                     texts = piece.column("text").to_pylist()
-                    units = [pretok.spaced_units(t) for t in texts]
-                    cache.fill(set().union(*(u for u in units if u)))
-                    for doc_id, text, u in zip(piece.column("doc_id").to_pylist(), texts, units):
-                        ids = cache.whole(text) if u is None else b"".join(map(cache.known.__getitem__, u))
+                    for doc_id, text in zip(piece.column("doc_id").to_pylist(), texts):
+                        units = pretok.spaced_units(text)
+                        ids = cache.whole(text) if units is None else cache.joined(units)
                         if held is None:
                             path = f"{out}/part-{part:06d}-{seq:05d}.tok"
                             context = files.committed(path)

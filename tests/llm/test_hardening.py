@@ -7,6 +7,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+import tokenizers
 from pyspark.sql import functions as F
 
 from matplan.llm import common, near_copies, nbsvm, pretok, quality, sharding, simhash
@@ -213,3 +214,35 @@ def test_classifier_rows_are_bounded_and_settled(spark):
     assert np.mean([x.predicted == x.doc_id % 2 for x in held]) > 0.9
     assert nbsvm.train(d, lab.where("false")).score(np.zeros(0, np.int32)) == 0.5
     assert nbsvm.score(d.where("false"), one).collect() == []
+
+
+class Counted:
+    """A tokenizer that counts the texts it is given."""
+
+    def __init__(self, tokenizer):
+        self.tokenizer, self.texts = tokenizer, 0
+
+    def __getattr__(self, name):
+        return getattr(self.tokenizer, name)
+
+    def encode(self, *args, **opts):
+        self.texts += 1
+        return self.tokenizer.encode(*args, **opts)
+
+
+def test_letter_runs_are_encoded_by_the_model_alone():
+    """The same ids as the library gives whole texts, without a call for any letter run, however few units are held."""
+    path = pretok.default_path("byte_bpe_50k.json")
+    tok, r = Counted(pretok.load(path)), random.Random(2)
+    words = ["".join(r.choice("abcdefghijklmnopqrstuvwxyzABCXYZÀÖØöøÿéñß") for _ in range(r.randint(1, 14))) for _ in range(3000)]
+    text = " ".join(words)
+    cache = pretok.UnitCache(tok, 64)
+    assert cache.joined(pretok.spaced_units(text)) == np.asarray(tok.tokenizer.encode(text, add_special_tokens=False).ids, "<u2").tobytes()
+    assert tok.texts == 0 and len(cache.known) <= 64 and len(cache.before) <= 64
+    used = pretok.UnitCache(tok, 64)
+    for w in words[:200]:
+        used.joined([" the", w])
+    assert " the" in used.known or " the" in used.before
+    spaced = pretok.load(path)
+    spaced.normalizer = tokenizers.normalizers.Lowercase()
+    assert pretok.UnitCache(spaced).model is None and pretok.UnitCache(spaced).known["ABC"] == cache.known["abc"]
